@@ -3,13 +3,19 @@
 from __future__ import annotations
 
 from ccengine.llm.decontaminate import OP5_SQL, op5_decontamination
+from ccengine.llm.langid import op9_language_id
 from ccengine.llm.line_dedup import OP1_SQL, op1_line_dedup
 from ccengine.llm.mixing import op3_mixing
+from ccengine.llm.ngram_join import op6_ngram_join
+from ccengine.llm.token_counts import op8_token_counts
 
 QUERIES = {
     "op1_line_dedup": op1_line_dedup,
     "op3_mixing": op3_mixing,
     "op5_decontamination": op5_decontamination,
+    "op6_ngram_join": op6_ngram_join,
+    "op8_token_counts": op8_token_counts,
+    "op9_language_id": op9_language_id,
 }
 
 ORACLES = {"op1_line_dedup": OP1_SQL, "op5_decontamination": OP5_SQL}
