@@ -169,10 +169,10 @@ class Flow:
             self.lines += lines
 
 
-def render(node: Node) -> list[str]:
-    """Lines of the visible text of a node's content."""
+def render(node: Node, depth: int = 0) -> list[str]:
+    """Lines of the visible text of a node's content; depth: lists around it."""
     flow = Flow()
-    _content(node, flow, 0)
+    _content(node, flow, depth)
     flow.end_line()
     return flow.lines
 
@@ -202,7 +202,7 @@ def _list(node: Node, flow: Flow, depth: int) -> None:
             mark, number = f"{number}. ", number + 1
         else:
             mark = "- "
-        lines = render(kid)
+        lines = render(kid, depth)
         flow.end_line()
         if lines:
             flow.whole([mark + lines[0], *((" " * len(mark) + x) if x else x for x in lines[1:])])

@@ -278,7 +278,7 @@ def _cells(rows: DataFrame, width: int, num: int, den: int) -> DataFrame:
                         yield done
                     key, held, cross = now, [], now[1] != now[2]
                 tokens = shingle_set(text, width)
-                # Repeated rows of an id are one; a row of that id with another text belongs to another class.
+                # Repeated rows of an id stand here once; a row of that id with another text belongs to another class.
                 if set_fingerprint(tokens)[0] == get["f1"][at] and not (held and held[-1][0] == get["doc_id"][at]):
                     held.append((get["doc_id"][at], get["copies"][at], get["side"][at], tokens))
         if (done := close()) is not None:
@@ -296,9 +296,9 @@ def similarity_components(docs: DataFrame, width: int = 3, numerator: int = 9, d
     union. component_id is the smallest doc_id that links reach; n_links counts
     the documents linked with this one.
 
-    Null or blank texts have empty sets and are linked with nothing. Rows of one
-    doc_id are one vertex. Rows without an id get a null component and link
-    nothing. Equal texts are linked (similarity 1). Extra columns are ignored;
+    Null or blank texts have empty sets and are linked with nothing. Each row
+    answers for its own text, also where rows repeat an id. Rows without an id
+    get a null component and link nothing. Equal texts are linked (similarity 1). Extra columns are ignored;
     an empty table gives an empty one. Shingles are compared by 64 bits of hash.
     """
     num, den = numerator, denominator

@@ -84,7 +84,7 @@ def exact_top_k(queries: DataFrame, vectors: DataFrame, k: int = 5, scale: int =
     or hold null or non-finite components take no part on either side, nor do
     rows without an id. A query meets vectors of its own length only, and never
     those with its own id. Repeated rows of an id count once for each distinct
-    vector. Scores beyond 64 bits are cut to the nearest long. Fewer than k
+    vector; a query id with several vectors has one list of k over all of them. Scores beyond 64 bits are cut to the nearest long. Fewer than k
     candidates give fewer rows; empty tables give none. Extra columns are ignored.
     """
     def ready(df: DataFrame) -> DataFrame:
