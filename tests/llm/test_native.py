@@ -117,7 +117,7 @@ def test_permutations(spark):
 
 
 def test_mix_by_brute_force(spark):
-    rows = [(i, f"w{i} " * (i % 40), f"s{i % 4}" if i % 7 else None, None) for i in range(300)] + [(900, None, "s1", None), (901, " \n ", "s9", None), (5, "same row", "s1", None), (5, "same row", "s1", None), (None, "no id here", "s2", None), (902, "long " * 50000, "s3", None)]
+    rows = [(i, f"w{i} " * (i % 40), f"s{i % 4}" if i % 7 else None, None) for i in range(300)] + [(900, None, "s1", None), (901, " \n ", "s9", None), (950, "same row", "s1", None), (950, "same row", "s1", None), (None, "no id here", "s2", None), (902, "long " * 50000, "s3", None)]
     mix = mix_sources(docs(spark, rows), block_words=16, shard_blocks=64)
     no_python(mix.documents)
     got, again = mix.documents.collect(), mix_sources(docs(spark, rows).repartition(5), block_words=16, shard_blocks=64).documents.collect()
