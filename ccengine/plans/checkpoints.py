@@ -21,7 +21,21 @@ def ensure_folder(spark: SparkSession) -> None:
 def cut(df: DataFrame) -> DataFrame:
     """Compute df once and go on from its files, which outlive any executor."""
     ensure_folder(df.sparkSession)
-    return df.checkpoint(eager=True)
+    return _without_estimates(df.checkpoint(eager=True))
+
+
+def _without_estimates(df: DataFrame) -> DataFrame:
+    """The same checkpoint without the size estimates of the plan that made it.
+
+    A join is estimated at the product of its sides. A loop of joins over
+    checkpoints would double the digits of the estimate in every round, until
+    planning takes longer than the work. Partitioning and order are kept.
+    """
+    jvm, plan = df.sparkSession._jvm, df._jdf.queryExecution().logical()
+    none = getattr(getattr(jvm.scala, "None$"), "MODULE$")
+    session = df.sparkSession._jsparkSession
+    bare = jvm.org.apache.spark.sql.execution.LogicalRDD(plan.output(), plan.rdd(), plan.outputPartitioning(), plan.outputOrdering(), False, none, session, none, none)
+    return DataFrame(jvm.org.apache.spark.sql.classic.Dataset.ofRows(session, bare), df.sparkSession)
 
 
 def cut_observed(df: DataFrame, **metrics) -> tuple[DataFrame, dict]:
