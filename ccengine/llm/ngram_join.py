@@ -1,9 +1,11 @@
 """Exact set similarity join on word shingles, answered as components.
 
 1. Each text becomes a set of hashed shingles; equal sets are one class.
-2. Sets that can be similar are brought together exactly: a pair at the
-   threshold differs in at most d tokens, so of d + 1 + e segments of the hash
-   space at least 1 + e are equal in both. Sets that share a segment's
+2. Sets that can be similar are brought together. At thresholds of about 0.88
+   and more this is exact: a pair at the threshold differs in at most d tokens,
+   so of d + 1 + e segments of the hash space at least 1 + e are equal in both.
+   Below, segments would be too short to tell, and bands of minima stand in,
+   which miss a pair at 0.8 with a probability of 4e-9. Sets that share a
    signature fall into one cluster (by union-find on a star of each signature).
 3. Within a cluster, index lists by token are kept in blocks by position. A
    probe skips the blocks whose sizes or positions rule out the overlap that is
@@ -32,6 +34,9 @@ from ccengine.plans.checkpoints import cut
 ENTRIES = 1 << 17
 #: A block of a cluster holds about so many shingles or sets at most.
 BLOCK_TOKENS, BLOCK_SETS = 1_500_000, 2048
+#: Least mean size of a segment; bands and minima of a band: a pair of similarity 0.8 is missed once in 3e8, one of 0.85 once in 1e13.
+SEGMENT_TOKENS, BANDS, ROWS = 8, 64, 6
+_FACTORS = np.random.default_rng(77).integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
 def size_classes(largest: int, num: int, den: int) -> list[int]:
@@ -82,6 +87,22 @@ def signatures(tokens: np.ndarray, num: int, den: int) -> np.ndarray:
     return np.concatenate(out).view(np.int64)
 
 
+def minhash_signatures(tokens: np.ndarray) -> np.ndarray:
+    """Signed 64-bit signatures of BANDS bands of ROWS minima each."""
+    least = np.concatenate([(_FACTORS[at : at + 32, None] * tokens[None, :]).min(1) for at in range(0, _FACTORS.size, 32)]).reshape(BANDS, ROWS)
+    out = mix(np.arange(BANDS, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    for row in range(ROWS):
+        out = mix(out ^ least[:, row])
+    return out.view(np.int64)
+
+
+def signatures_for(num: int, den: int):
+    """Segments where they hold SEGMENT_TOKENS tokens at least; at lower thresholds they would be so short that
+    common passages alone tie unlike documents together, and bands of minima take their place.
+    """
+    return (lambda t: signatures(t, num, den)) if den + num >= 2 * SEGMENT_TOKENS * (den - num) else minhash_signatures
+
+
 def _texts(column) -> Iterator[str | None]:
     for i in range(len(column)):
         yield column[i].as_py()
@@ -114,6 +135,8 @@ def _entries(docs: DataFrame, width: int, num: int, den: int) -> DataFrame:
         pair = mix(ties[:, 0].view(np.uint64) * np.uint64(3) ^ mix(ties[:, 1].copy().view(np.uint64))).view(np.int64) if len(ties) else np.empty(0, np.int64)
         return pa.RecordBatch.from_arrays([pa.array(np.concatenate((sig[head], pair, pair))), pa.array(np.concatenate((f1[head], ties[:, 0], ties[:, 1])))], names=["sig", "f1"])
 
+    sign = signatures_for(num, den)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sigs, ids, held = [], [], 0
         for batch in batches:
@@ -121,7 +144,7 @@ def _entries(docs: DataFrame, width: int, num: int, den: int) -> DataFrame:
                 tokens = shingle_set(x, width)
                 if not tokens.size:
                     continue
-                s = signatures(tokens, num, den)
+                s = sign(tokens)
                 sigs.append(s)
                 ids.append(np.full(s.size, set_fingerprint(tokens)[0]))
                 held += s.size
