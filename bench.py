@@ -38,12 +38,15 @@ def main() -> None:
         run().write.format("noop").mode("overwrite").save()
         return round(time.time() - began, 3)
 
-    took = {name: timed(lambda name=name: QUERIES[name](spark, sf)) for name in HEADLINE}
-    graph = rmat(spark, 16)
-    took["rmat_16"] = timed(lambda: connected_components(graph, conf=CCConf(rho=8)).components)
-    took["rmat_16_star_mapreduce"] = timed(lambda: BASELINES["star_mapreduce"](graph))
+    took = {}
+    for name in HEADLINE:
+        took[name] = timed(lambda name=name: QUERIES[name](spark, sf))
+        print(name, took[name], file=sys.stderr, flush=True)
+    graph = rmat(spark, 14)
+    took["rmat_14"] = timed(lambda: connected_components(graph, conf=CCConf(rho=8)).components)
+    took["rmat_14_star_mapreduce"] = timed(lambda: BASELINES["star_mapreduce"](graph))
     sent = {n: connected_components(graph, conf=CCConf(rho=8, **c)).metrics.agg(F.sum("sent")).first()[0] for n, c in (("original", {}), ("plain", {"rebalance": "never", "pre_reduce": "uf", "exclude_unchanged": False}))}
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf, "edges_sent_rmat_16": sent}))
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf, "edges_sent_rmat_14": sent}))
     spark.stop()
 
 
