@@ -127,12 +127,19 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epoch
     documents = spots.join(taken, ["s", "r1", "r2", "start"], "left").join(keyed.select("s", "source_size", "target"), "s")
     documents = documents.select("doc_id", "size", "source_size", "target", F.coalesce("taken", nil).alias("taken"))
 
-    # The blocks with their words: texts are split once, and each block's pieces meet.
-    # Words are separated by one space in blocks.
-    full = pieces(placed(rows))
-    words = F.regexp_extract_all("text", F.lit(NOT_SPACE), F.lit(0))
-    said = F.array_join(F.slice(words, (F.col("lo") - F.col("start") + 1).cast("int"), F.col("words").cast("int")), " ")
-    stuff = full.select("s", "block", F.struct("lo", "doc_id", "words", said.alias("said")).alias("p"))
+    # The blocks with their words: each text is split once, its pieces are cut from that, and each block's pieces meet.
+    # Words are separated by one space in blocks. The generator keeps the split from being done for each piece.
+    full = placed(rows).where("size > 0").select("s", "doc_id", "start", "size", F.explode(F.array(F.regexp_extract_all("text", F.lit(NOT_SPACE), F.lit(0)))).alias("w"))
+
+    def piece(block: Column) -> Column:
+        lo = F.greatest(F.col("start"), block * block_words)
+        words = F.least(F.col("start") + F.col("size"), (block + 1) * block_words) - lo
+        said = F.array_join(F.slice("w", (lo - F.col("start") + 1).cast("int"), words.cast("int")), " ")
+        return F.struct(block.alias("block"), F.struct(lo.alias("lo"), F.col("doc_id").alias("doc_id"), words.alias("words"), said.alias("said")).alias("p"))
+
+    blocks_of = F.sequence(F.floor(F.col("start") / block_words), F.floor((F.col("start") + F.col("size") - 1) / block_words))
+    # explode_outer: else the optimizer makes the pieces once more, to drop empty lists of them.
+    stuff = full.select("s", F.explode_outer(F.transform(blocks_of, piece)).alias("x")).select("s", "x.block", "x.p")
     made = stuff.groupBy("s", "block").agg(F.array_sort(F.collect_list("p")).alias("p"))
     shards = keyed.agg(F.greatest(F.lit(1).cast("long"), F.ceil(F.sum("n_slots") / shard_blocks)).alias("shards"))
     shard = F.pmod(F.xxhash64(F.lit(seed + 1), name, F.col("i")), F.col("shards"))
