@@ -93,16 +93,17 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epoch
     targets = source_targets(sizes.select("source", "source_size"), weights, max_epochs)
     n_slots = F.when(F.col("source_size") > 0, F.least(F.round(F.col("target") * F.col("n_blocks") / F.col("source_size")).cast("long"), F.col("n_blocks") * max_epochs)).otherwise(F.lit(0).cast("long"))
     sources = targets.withColumn("n_blocks", n_blocks).withColumn("n_slots", n_slots)
-    keyed = sources.withColumn("s", F.struct(F.col("source").isNull().alias("none"), F.coalesce("source", F.lit("")).alias("name"))).drop("source")
+    shards = F.greatest(F.lit(1).cast("long"), F.ceil(F.sum("n_slots").over(W.partitionBy()) / shard_blocks))
+    keyed = sources.withColumn("shards", shards).withColumn("s", F.struct(F.col("source").isNull().alias("none"), F.coalesce("source", F.lit("")).alias("name"))).drop("source")
 
     # Slots: split in two steps, so that a large source's slots are made by many tasks.
     chunk = 1 << 14
-    chunks = keyed.where("n_slots > 0").select("s", "n_blocks", "n_slots", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("n_slots") - 1) / chunk))).alias("part"))
+    chunks = keyed.where("n_slots > 0").select("s", "n_blocks", "n_slots", "shards", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("n_slots") - 1) / chunk))).alias("part"))
     chunks = chunks.repartition("s", "part")
-    slots = chunks.select("s", "n_blocks", F.explode(F.sequence(F.col("part") * chunk, F.least(F.col("part") * chunk + chunk, F.col("n_slots")) - 1)).alias("i"))
+    slots = chunks.select("s", "n_blocks", "shards", F.explode(F.sequence(F.col("part") * chunk, F.least(F.col("part") * chunk + chunk, F.col("n_slots")) - 1)).alias("i"))
     name = F.xxhash64("s")
     epoch = F.floor(F.col("i") / F.col("n_blocks")).cast("long")
-    slots = slots.select("s", "i", epoch.alias("epoch"), permuted(F.pmod("i", "n_blocks"), F.col("n_blocks"), F.lit(seed), name, epoch).alias("block"))
+    slots = slots.select("s", "i", "shards", epoch.alias("epoch"), permuted(F.pmod("i", "n_blocks"), F.col("n_blocks"), F.lit(seed), name, epoch).alias("block"))
 
     # Where each document lies in its source's stream.
     so_far = W.partitionBy("s").orderBy("bucket").rowsBetween(W.unboundedPreceding, -1)
@@ -141,9 +142,8 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epoch
     # explode_outer: else the optimizer makes the pieces once more, to drop empty lists of them.
     stuff = full.select("s", F.explode_outer(F.transform(blocks_of, piece)).alias("x")).select("s", "x.block", "x.p")
     made = stuff.groupBy("s", "block").agg(F.array_sort(F.collect_list("p")).alias("p"))
-    shards = keyed.agg(F.greatest(F.lit(1).cast("long"), F.ceil(F.sum("n_slots") / shard_blocks)).alias("shards"))
     shard = F.pmod(F.xxhash64(F.lit(seed + 1), name, F.col("i")), F.col("shards"))
-    slots = slots.join(F.broadcast(shards)).withColumn("shard", shard)
+    slots = slots.withColumn("shard", shard)
     blocks = slots.join(made, ["s", "block"]).select(
         "shard", F.col("i").alias("slot"), F.when(~F.col("s.none"), F.col("s.name")).alias("source"), "block", "epoch",
         F.col("p.doc_id").alias("doc_ids"), F.col("p.words").alias("doc_words"),
