@@ -96,14 +96,17 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epoch
     shards = F.greatest(F.lit(1).cast("long"), F.ceil(F.sum("n_slots").over(W.partitionBy()) / shard_blocks))
     keyed = sources.withColumn("shards", shards).withColumn("s", F.struct(F.col("source").isNull().alias("none"), F.coalesce("source", F.lit("")).alias("name"))).drop("source")
 
-    # Slots: split in two steps, so that a large source's slots are made by many tasks.
-    chunk = 1 << 14
+    # Slots: split in two steps, so that a large source's slots are made by many tasks. The number of tasks is given, as
+    # the few bytes of the chunks would else be taken together in one.
+    chunk, tasks = 1 << 12, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     chunks = keyed.where("n_slots > 0").select("s", "n_blocks", "n_slots", "shards", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("n_slots") - 1) / chunk))).alias("part"))
-    chunks = chunks.repartition("s", "part")
+    chunks = chunks.repartition(tasks, "s", "part")
     slots = chunks.select("s", "n_blocks", "shards", F.explode(F.sequence(F.col("part") * chunk, F.least(F.col("part") * chunk + chunk, F.col("n_slots")) - 1)).alias("i"))
     name = F.xxhash64("s")
     epoch = F.floor(F.col("i") / F.col("n_blocks")).cast("long")
-    slots = slots.select("s", "i", "shards", epoch.alias("epoch"), permuted(F.pmod("i", "n_blocks"), F.col("n_blocks"), F.lit(seed), name, epoch).alias("block"))
+    # coalesce: what can't be null needs no filter before the joins, which would permute each slot once more.
+    spot = F.coalesce(permuted(F.pmod("i", "n_blocks"), F.col("n_blocks"), F.lit(seed), name, epoch), F.lit(0).cast("long"))
+    slots = slots.select("s", "i", "shards", epoch.alias("epoch"), spot.alias("block"))
 
     # Where each document lies in its source's stream.
     so_far = W.partitionBy("s").orderBy("bucket").rowsBetween(W.unboundedPreceding, -1)
@@ -144,7 +147,8 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epoch
     made = stuff.groupBy("s", "block").agg(F.array_sort(F.collect_list("p")).alias("p"))
     shard = F.pmod(F.xxhash64(F.lit(seed + 1), name, F.col("i")), F.col("shards"))
     slots = slots.withColumn("shard", shard)
-    blocks = slots.join(made, ["s", "block"]).select(
+    # The hint: slots are estimated by their chunks' bytes, and would be broadcast although they grow with the words.
+    blocks = slots.hint("merge").join(made.hint("merge"), ["s", "block"]).select(
         "shard", F.col("i").alias("slot"), F.when(~F.col("s.none"), F.col("s.name")).alias("source"), "block", "epoch",
         F.col("p.doc_id").alias("doc_ids"), F.col("p.words").alias("doc_words"),
         F.aggregate("p.words", nil, lambda a, x: a + x).alias("n_words"), F.array_join("p.said", " ").alias("text"),

@@ -131,14 +131,16 @@ def test_mix_by_brute_force(spark):
     sources = {r.source: r for r in mix.sources.collect()}
     assert {s: r.target for s, r in sources.items()} == pytest.approx(want)
     blocks = mix.blocks.collect()
-    words = Counter()
+    words, held = Counter(), {}
+    for i, t, *_ in rows:
+        held.setdefault(i, set()).update(WORDS.findall(t or ""))
     for b in blocks:
         assert b.n_words == len(b.text.split(" ")) == sum(b.doc_words) <= 16
         words[b.source] += b.n_words
         at = 0
         for d, n in zip(b.doc_ids, b.doc_words):
             said, at = b.text.split(" ")[at : at + n], at + n
-            assert set(said) <= {w for i, t, *_ in rows if i == d for w in WORDS.findall(t or "")}
+            assert set(said) <= held[d]
     for s, target in want.items():
         assert abs(words[s] - target) <= 16 + 0.03 * target
     assert sum(words.values()) == sum(r.taken for r in got)
