@@ -127,7 +127,8 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epoch
 
     spots = placed(light)
     uses = slots.groupBy("s", "block").agg(F.count(F.lit(1)).alias("uses"))
-    taken = pieces(spots).join(uses, ["s", "block"]).groupBy("s", "r1", "r2", "start").agg(F.sum(F.col("words") * F.col("uses")).alias("taken"))
+    # The hints here and below: slots are estimated by their chunks' bytes, and would be broadcast although they grow with the words.
+    taken = pieces(spots).hint("merge").join(uses.hint("merge"), ["s", "block"]).groupBy("s", "r1", "r2", "start").agg(F.sum(F.col("words") * F.col("uses")).alias("taken"))
     documents = spots.join(taken, ["s", "r1", "r2", "start"], "left").join(keyed.select("s", "source_size", "target"), "s")
     documents = documents.select("doc_id", "size", "source_size", "target", F.coalesce("taken", nil).alias("taken"))
 
@@ -147,7 +148,6 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epoch
     made = stuff.groupBy("s", "block").agg(F.array_sort(F.collect_list("p")).alias("p"))
     shard = F.pmod(F.xxhash64(F.lit(seed + 1), name, F.col("i")), F.col("shards"))
     slots = slots.withColumn("shard", shard)
-    # The hint: slots are estimated by their chunks' bytes, and would be broadcast although they grow with the words.
     blocks = slots.hint("merge").join(made.hint("merge"), ["s", "block"]).select(
         "shard", F.col("i").alias("slot"), F.when(~F.col("s.none"), F.col("s.name")).alias("source"), "block", "epoch",
         F.col("p.doc_id").alias("doc_ids"), F.col("p.words").alias("doc_words"),
