@@ -5,8 +5,8 @@ at a time: a segment that looks variable (numbers, dates, hex, file names with
 numbers) becomes a typed wildcard, and literal siblings that are many and rare
 become `*`. Templates of a host that differ only in literal segments are
 branches of one shape; branches whose labelled purity doesn't differ more than
-chance allows are merged. A template is rejected if its smoothed share of good
-labels is too low.
+chance allows are merged. A template is rejected if its share of good labels,
+smoothed toward that of its shape and host, is too low.
 """
 
 from __future__ import annotations
@@ -100,18 +100,29 @@ def template_purity(labelled: DataFrame, prior: float = 0.5, strength: float = 2
     Branches of one shape are compared with the labels of all of them: those
     with at least `least` labels whose share of good ones lies within z standard
     errors of the pooled share take the pooled counts; all others keep their own.
-    purity = (good + strength * prior) / (good + bad + strength).
+    purity = (good + strength * q) / (good + bad + strength), where q is the
+    share of the template's shape, smoothed in the same way toward that of its
+    host, and that toward prior. So a template seen once goes with its host.
+    A template without any label has the purity prior. What is pooled are the
+    columns pool_good and pool_bad, if there are any, and else good and bad.
     """
+    pool = ("pool_good", "pool_bad") if "pool_good" in labelled.columns else ("good", "bad")
     placed = templates(labelled, **tree)
-    branch = placed.groupBy("host", "shape", "template").agg(F.sum("good").alias("good"), F.sum("bad").alias("bad"))
+    branch = placed.groupBy("host", "shape", "template").agg(F.sum("good").alias("good"), F.sum("bad").alias("bad"), F.sum(pool[0]).alias("pg"), F.sum(pool[1]).alias("pb"))
     known = F.col("good") + F.col("bad")
-    pooled = branch.where(known >= least).groupBy("host", "shape").agg(F.sum("good").alias("g"), F.sum("bad").alias("b"))
-    both = branch.join(pooled, ["host", "shape"], "left")
-    p = F.col("g") / (F.col("g") + F.col("b"))
-    alike = (known >= least) & (F.abs(F.col("good") / known - p) <= z * F.sqrt(p * (1 - p) / known) + 1e-12)
-    merged = F.when(known < least, F.lit(False)).otherwise(F.coalesce(alike, F.lit(False)))
+    shape = branch.groupBy("host", "shape").agg(*(F.sum(F.when(known >= least, F.col(x))).alias(y) for x, y in (("pg", "g"), ("pb", "b"))), F.sum("pg").alias("sg"), F.sum("pb").alias("sb"))
+    host = shape.groupBy("host").agg(F.sum("sg").alias("hg"), F.sum("sb").alias("hb"))
+
+    def smooth(good, bad, toward):
+        return (good + strength * toward) / (good + bad + strength)
+
+    shape = shape.join(host, "host").withColumn("q", smooth(F.col("sg"), F.col("sb"), smooth(F.col("hg"), F.col("hb"), F.lit(prior)))).drop("sg", "sb", "hg", "hb")
+    both = branch.join(shape, ["host", "shape"])
+    p = F.when(F.col("g") + F.col("b") > 0, F.col("g") / (F.col("g") + F.col("b")))
+    alike = F.when(known >= least, F.abs(F.col("good") / known - p) <= z * F.sqrt(p * (1 - p) / known) + 1e-12)
+    merged = F.coalesce(alike, F.lit(False))
     good, bad = F.when(merged, F.col("g")).otherwise(F.col("good")), F.when(merged, F.col("b")).otherwise(F.col("bad"))
-    scored = both.select("host", "template", ((good + strength * prior) / (good + bad + strength)).alias("purity"))
+    scored = both.select("host", "template", F.when(known > 0, smooth(good, bad, F.col("q"))).otherwise(F.lit(prior)).alias("purity"))
     return placed.select("host", "path", "template").join(scored, ["host", "template"])
 
 
@@ -121,7 +132,9 @@ def filter_urls(pages: DataFrame, rules: tuple[Rule, ...] = RULES, bad_terms: tu
     The longest fitting rule decides; other urls are blocked if their template's
     purity is below reject_below. Labels: a url with a rule is good if the rule
     allows it, else bad; a url without one is bad if its host holds a bad term,
-    and else unlabelled. Null urls and urls without :// have an empty host and
+    and else unlabelled. A rule speaks of its own path, so its labels stay with
+    their templates; a host's word speaks of all its urls, so those labels are
+    pooled over shapes and the host. Null urls and urls without :// have an empty host and
     path and are a host of their own. Repeated rows count each. Hosts that share
     a path share nothing else. Extra columns are ignored; an empty table gives
     an empty one.
@@ -132,9 +145,11 @@ def filter_urls(pages: DataFrame, rules: tuple[Rule, ...] = RULES, bad_terms: tu
     marked = F.coalesce(F.col("host").rlike("|".join(bad_terms)), F.lit(False)) if bad_terms else F.lit(False)
     # What is learnt is a matter of distinct paths; rules depend on nothing else.
     distinct = rows.groupBy("host", "path").agg(F.count(F.lit(1)).alias("n")).withColumn("r", rule)
-    good = F.when(F.col("r.verdict") == "allow", F.col("n")).otherwise(F.lit(0).cast("long"))
-    bad = F.when((F.col("r.verdict") == "block") | (F.col("r").isNull() & marked), F.col("n")).otherwise(F.lit(0).cast("long"))
-    purity = template_purity(distinct.select("host", "path", "n", good.alias("good"), bad.alias("bad")), **options)
+    none = F.lit(0).cast("long")
+    good = F.when(F.col("r.verdict") == "allow", F.col("n")).otherwise(none)
+    by_host = F.when(F.col("r").isNull() & marked, F.col("n")).otherwise(none)
+    bad = F.when(F.col("r.verdict") == "block", F.col("n")).otherwise(by_host)
+    purity = template_purity(distinct.select("host", "path", "n", good.alias("good"), bad.alias("bad"), none.alias("pool_good"), by_host.alias("pool_bad")), **options)
     out = rows.join(purity, ["host", "path"]).withColumn("r", rule)
     verdict = F.coalesce("r.verdict", F.when(F.col("purity") < reject_below, F.lit("block")).otherwise(F.lit("allow")))
     return out.select("page_id", "host", "path", F.col("r.rule").alias("rule"), verdict.alias("verdict"), "template", "purity")

@@ -195,3 +195,15 @@ def test_bad_hosts_are_rejected_and_others_kept(spark):
     assert df.count() == 0
     with pytest.raises(ValueError):
         filter_urls(urls(spark, given), rules=tuple(Rule(f"h{i}", "/", "block") for i in range(10_001)))
+
+
+def test_rare_templates_of_bad_hosts_are_rejected(spark):
+    """Templates seen once go with their host, whatever a rule says of another path there; where no label speaks, none is rejected."""
+    bad = ["http://spam.org/en/1", "http://spam.org/en/2", "http://spam.org/es/3", "http://spam.org/en/4/", "http://spam.org/it/5.html", "http://spam.org/x/y/z", "http://pills.de/once"]
+    ruled = [f"http://spam.org/fr/{i}" for i in range(40)] + [f"http://good.example.com/de/{i}" for i in range(40)]
+    free = ["http://good.example.com/en/1", "http://good.example.com/es/2/"]
+    got = {r.page_id: r.verdict for r in filter_urls(urls(spark, bad + ruled + free)).collect()}
+    assert [got[i] for i in range(len(got))] == ["block"] * 7 + ["allow"] * 40 + ["block"] * 40 + ["allow"] * 2
+    rows = [("h", f"/{x}/1", 1, 0, 1) for x in "abcdef"] + [("k", "/a/1", 9, 8, 1), ("k", "/b/1", 1, 1, 0)]
+    made = spark.createDataFrame(rows, "host string, path string, n bigint, good bigint, bad bigint")
+    assert all((r.purity < 0.1) == (r.host == "h") and (r.purity > 0.8) == (r.host == "k") for r in template_purity(made).collect())
