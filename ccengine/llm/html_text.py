@@ -15,7 +15,7 @@ from ccengine.llm.common import read
 
 #: Fixed values of HTML: elements without content, whose text isn't shown, whose content is raw, and those that are blocks.
 VOID = set("area base br col embed hr img input link meta param source track wbr".split())
-HIDDEN = set("head script style template noscript iframe object svg math title meta link datalist audio video canvas textarea select".split())
+HIDDEN = set("head script style template noscript iframe object title meta link datalist audio video canvas annotation annotation-xml mphantom".split())
 RAW = set("script style textarea title iframe noscript template xmp".split()) - {"noscript", "template"}
 BLOCK = set("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p pre section summary table tbody td tfoot th thead tr ul caption colgroup".split())
 SPACED = set("p blockquote pre h1 h2 h3 h4 h5 h6 ul ol dl table figure hr fieldset".split())
@@ -26,11 +26,22 @@ CLOSES = {
     "thead": ({"thead", "tbody", "tfoot", "tr", "td", "th", "caption", "colgroup"}, {"table"}), "tbody": ({"thead", "tbody", "tfoot", "tr", "td", "th", "caption", "colgroup"}, {"table"}), "tfoot": ({"thead", "tbody", "tfoot", "tr", "td", "th", "caption", "colgroup"}, {"table"}),
 }
 ENDS_P = BLOCK - {"body", "html", "td", "th", "tr", "tbody", "thead", "tfoot", "caption", "colgroup", "option", "optgroup", "li", "dt", "dd"} | {"li", "dt", "dd"}
-SCOPE = {"table", "td", "th", "caption", "button", "html", "body"}
+SCOPE = {"table", "td", "th", "caption", "button", "template", "html", "body"}
+#: Parts of tables, and the open elements that hold them: whatever else is open in the table ends before them.
+SECTIONS = {"thead", "tbody", "tfoot"}
+HELD_BY = {"tr": {"table", *SECTIONS}, "td": {"table", "tr", *SECTIONS}, "th": {"table", "tr", *SECTIONS}} | dict.fromkeys((*SECTIONS, "caption", "colgroup"), {"table"})
+#: What a head may hold; the elements of svg and math that hold HTML, those of HTML that end svg and math, and what svg only defines.
+IN_HEAD = set("base basefont bgsound link meta noframes noscript script style template title".split())
+HTML_AGAIN = set("foreignobject desc title mi mo mn ms mtext annotation-xml".split())
+ENDS_FOREIGN = set("b big blockquote br center code dd div dl dt em embed h1 h2 h3 h4 h5 h6 hr i img li listing menu meta nobr ol p pre ruby s small span strong strike sub sup table tt u ul var".split())
+UNDRAWN = set("defs symbol clippath mask pattern marker desc metadata filter lineargradient radialgradient".split())
+#: Inputs whose value isn't shown as text.
+MUTE_INPUTS = set("hidden checkbox radio password file color range image".split())
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<![^>]*>|<\?[^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
 _ATTR = re.compile(r"([^\s=/\"'<>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 _UNSEEN = re.compile(r"display\s*:\s*none|visibility\s*:\s*(?:hidden|collapse)", re.I)
+_UNQUOTED_SLASH = re.compile(r"=\s*[^\s\"'=]*/$")
 _SPACES = re.compile(r"[ \t\n\r\f]+")
 MAX_DEPTH = 400
 
@@ -43,18 +54,34 @@ class Node:
 
 
 def parse(page: str) -> Node:
-    """The tree of a page. Missing end tags are implied, stray end tags ignored, an open tag at the end of the text is text.
+    """The tree of a page. Missing end tags and missing tr are implied, stray end tags ignored, an open tag at the end of the text is text.
+
+    A form that starts between the parts of a table holds nothing, and parts of
+    a table end whatever else is open between them, as in browsers.
 
     Elements deeper than MAX_DEPTH are put beside one another: nothing is lost but nesting.
     """
     root = Node("html", {})
     open_ = [root]
     at = 0
+    # Whether svg or math has been met.
+    met = False
 
     def text(s: str) -> None:
         if s:
+            if open_[-1].tag == "head" and s.strip():
+                open_.pop()
             open_[-1].kids.append(html.unescape(s))
 
+    def foreign() -> int:
+        """Where the svg or math is open whose own elements stand here, or 0."""
+        for i in range(len(open_) - 1, 0, -1):
+            if open_[i].tag in ("svg", "math"):
+                return i
+            if open_[i].tag in HTML_AGAIN:
+                return 0
+        return 0
+
     def close(tags: set, stops: set) -> None:
         for i in range(len(open_) - 1, 0, -1):
             if open_[i].tag in tags:
@@ -63,13 +90,27 @@ def parse(page: str) -> Node:
                     low -= 1
                 del open_[low:]
                 return
-            if open_[i].tag in stops:
+            if open_[i].tag in stops or open_[i].tag == "template":
+                return
+
+    def clear(holders: set) -> None:
+        """Close what stands between a part of a table and its holder."""
+        for i in range(len(open_) - 1, 0, -1):
+            if open_[i].tag in holders:
+                del open_[i + 1 :]
+                return
+            if open_[i].tag in ("table", "template"):
                 return
 
     while (m := _TOKEN.search(page, at)) is not None:
         text(page[at : m.start()])
         at = m.end()
         if m[2] is None:
+            if met and m[0].startswith("<![CDATA[") and foreign():
+                end = page.find("]]>", m.start())
+                end = end if end >= 0 else len(page)
+                open_[-1].kids.append(page[m.start() + 9 : end])
+                at = end + 3
             continue
         tag = m[2].lower()
         if m[1]:
@@ -84,21 +125,39 @@ def parse(page: str) -> Node:
                     break
             continue
         attrs = {a[1].lower(): html.unescape(a[2] or a[3] or a[4] or "") for a in _ATTR.finditer(m[3])} if m[3].strip(" /") else {}
+        if open_[-1].tag == "head" and tag not in IN_HEAD:
+            open_.pop()
         if tag in ("html", "body"):
             root.attrs.update(attrs)
             continue
-        if tag in ENDS_P:
-            close({"p"}, SCOPE)
-        if tag in CLOSES:
-            close(*CLOSES[tag])
+        inside = foreign() if met else 0
+        if inside and tag in ENDS_FOREIGN:
+            while (inside := foreign()):
+                del open_[inside:]
+        if not inside:
+            if tag in ENDS_P:
+                close({"p"}, SCOPE)
+            if tag in CLOSES:
+                close(*CLOSES[tag])
+            if tag in HELD_BY:
+                clear(HELD_BY[tag])
+            if tag in ("td", "th") and open_[-1].tag in HELD_BY["tr"] and len(open_) < MAX_DEPTH:
+                open_[-1].kids.append(Node("tr", {}))
+                open_.append(open_[-1].kids[-1])
+            if tag == "form" and open_[-1].tag in HELD_BY["td"]:
+                continue
         node = Node(tag, attrs)
         open_[-1].kids.append(node)
-        if tag in VOID:
+        met = met or tag in ("svg", "math")
+        if (inside or tag in ("svg", "math")) and m[3].endswith("/") and not _UNQUOTED_SLASH.search(m[3]):
+            continue
+        if tag in VOID and not inside:
             continue
         if tag in RAW:
             end = re.compile(rf"</{tag}\s*>", re.I).search(page, at)
-            if tag == "xmp":
-                node.kids.append(page[at : end.start() if end else len(page)])
+            if tag in ("xmp", "textarea"):
+                held = page[at : end.start() if end else len(page)]
+                node.kids.append(held if tag == "xmp" else html.unescape(held))
             at = end.end() if end else len(page)
             continue
         if len(open_) < MAX_DEPTH:
@@ -109,7 +168,7 @@ def parse(page: str) -> Node:
 
 def visible(node: Node) -> bool:
     a = node.attrs
-    return node.tag not in HIDDEN and "hidden" not in a and a.get("aria-hidden", "").lower() != "true" and not (node.tag == "input") and not (a.get("style") and _UNSEEN.search(a["style"])) and not (node.tag == "dialog" and "open" not in a)
+    return node.tag not in HIDDEN and "hidden" not in a and a.get("aria-hidden", "").lower() != "true" and not (a.get("style") and _UNSEEN.search(a["style"])) and not (node.tag == "dialog" and "open" not in a)
 
 
 def width(s: str) -> int:
@@ -208,33 +267,39 @@ def _list(node: Node, flow: Flow, depth: int) -> None:
             flow.whole([mark + lines[0], *((" " * len(mark) + x) if x else x for x in lines[1:])])
 
 
-def _rows(node: Node) -> Iterator[Node]:
-    for kid in node.kids:
-        if not isinstance(kid, str) and visible(kid):
-            if kid.tag == "tr":
-                yield kid
-            elif kid.tag in ("thead", "tbody", "tfoot"):
-                yield from _rows(kid)
-
-
 def _table(node: Node, flow: Flow, depth: int) -> None:
-    """Cells of a column start at the same place; a cell of several lines takes several lines of the row."""
-    loose = [k for k in node.kids if not isinstance(k, str) and visible(k) and k.tag not in ("tr", "thead", "tbody", "tfoot", "colgroup", "col")]
-    for kid in loose:
-        _element(kid, flow, depth)
-        flow.end_line()
-    for kid in node.kids:
-        if isinstance(kid, str):
-            flow.inline(kid)
+    """Cells of a column start at the same place; a cell of several lines takes several lines of the row. What stands outside the rows comes before them."""
+    rows: list[Node] = []
+
+    def gather(part: Node) -> None:
+        for kid in part.kids:
+            if isinstance(kid, str):
+                flow.inline(kid)
+            elif not visible(kid):
+                continue
+            elif kid.tag == "tr":
+                flow.end_line()
+                rows.append(kid)
+            elif kid.tag in SECTIONS or kid.tag == "colgroup":
+                flow.end_line()
+                gather(kid)
+                flow.end_line()
+            else:
+                _element(kid, flow, depth)
+
+    gather(node)
     grid: list[list[list[str]]] = []
-    for row in _rows(node):
+    for row in rows:
         cells: list[list[str]] = []
         for cell in row.kids:
             if isinstance(cell, str):
                 if cell.strip():
                     cells.append([_SPACES.sub(" ", cell).strip()])
             elif visible(cell):
-                cells.append(render(cell) if cell.tag in ("td", "th") else render(_wrap(cell)))
+                lines = render(cell) if cell.tag in ("td", "th") else render(_wrap(cell))
+                if not lines and cell.tag not in ("td", "th"):
+                    continue
+                cells.append(lines)
                 span = cell.attrs.get("colspan", "1")
                 cells += [[]] * (min(int(span), 100) - 1 if span.isdigit() and int(span) > 1 else 0)
         grid.append(cells)
@@ -264,6 +329,29 @@ def _element(node: Node, flow: Flow, depth: int) -> None:
         flow.inline(f" {node.attrs['alt']} " if node.attrs.get("alt", "").strip() else "")
     elif tag == "wbr":
         pass
+    elif tag == "input":
+        kind = node.attrs.get("type", "").strip().lower()
+        said = node.attrs.get("alt", "") if kind == "image" else "" if kind in MUTE_INPUTS else node.attrs.get("value", "") or node.attrs.get("placeholder", "")
+        flow.inline(f" {said} " if said.strip() else "")
+    elif tag == "textarea":
+        said = "".join(node.kids) or node.attrs.get("placeholder", "")
+        flow.want(0)
+        flow.whole([x.rstrip() for x in said.strip("\n").splitlines()] if said.strip() else [])
+    elif tag == "svg":
+        flow.inline(" ")
+        _svg(_wrap(node), flow, depth, False)
+        flow.inline(" ")
+    elif tag == "math":
+        flow.inline(" ")
+        _math(node, flow, depth)
+        flow.inline(" ")
+    elif tag in ("option", "optgroup") and node.attrs.get("label", "").strip():
+        flow.want(0)
+        flow.inline(node.attrs["label"])
+        flow.want(0)
+        if tag == "optgroup":
+            _content(node, flow, depth)
+            flow.want(0)
     elif tag not in BLOCK:
         _content(node, flow, depth)
     else:
@@ -284,6 +372,35 @@ def _element(node: Node, flow: Flow, depth: int) -> None:
         flow.want(blank)
 
 
+def _svg(node: Node, flow: Flow, depth: int, shown: bool) -> None:
+    """What svg draws: the content of its text elements, and HTML inside it. Definitions aren't followed to where they are used."""
+    for kid in node.kids:
+        if isinstance(kid, str):
+            flow.inline(kid if shown else "")
+        elif not visible(kid) or kid.tag in UNDRAWN or kid.attrs.get("display", "").strip().lower() == "none" or kid.attrs.get("visibility", "").strip().lower() in ("hidden", "collapse"):
+            continue
+        elif kid.tag == "foreignobject":
+            flow.inline(" ")
+            _content(kid, flow, depth)
+            flow.inline(" ")
+        else:
+            apart = " " if kid.tag == "text" else ""
+            flow.inline(apart)
+            _svg(kid, flow, depth, shown or kid.tag == "text")
+            flow.inline(apart)
+
+
+def _math(node: Node, flow: Flow, depth: int) -> None:
+    """The tokens of a formula, apart from one another."""
+    for kid in node.kids:
+        if isinstance(kid, str):
+            flow.inline(kid)
+        elif visible(kid):
+            flow.inline(" ")
+            (_content if kid.tag in HTML_AGAIN else _math)(kid, flow, depth)
+            flow.inline(" ")
+
+
 def _as(node: Node, tag: str) -> Node:
     out = Node(tag, {})
     out.kids = node.kids
@@ -291,11 +408,16 @@ def _as(node: Node, tag: str) -> Node:
 
 
 def _plain(node: Node) -> str:
-    return "".join(k if isinstance(k, str) else "\n" if k.tag == "br" else _plain(k) if visible(k) else "" for k in node.kids)
+    return "".join(k if isinstance(k, str) else "\n" if k.tag == "br" else "" if not visible(k) else "\n".join(render(_wrap(k))) if k.tag in ("img", "input", "textarea", "select", "svg", "math", "table") else _plain(k) for k in node.kids)
 
 
 def page_text(page: str | None) -> str:
-    """All visible text of a page; empty for null."""
+    """All visible text of a page; empty for null.
+
+    Form controls count with all options, and with the values or placeholders
+    that they show. Not rendered: what browsers show only if something else
+    fails or is switched off (noscript, object, iframe, video, audio, canvas).
+    """
     return "\n".join(render(parse(page.replace("\x00", "")))) if page else ""
 
 

@@ -265,3 +265,16 @@ def test_no_visible_word_is_lost(spark):
         want = Counter(re.sub(r"<[^>]*>", " ", said).split())
         got = Counter(x for x in page_text(r.html).split() if x != "-")
         assert not (want - got) or sum((want - got).values()) <= sum(1 for w in want if w == "-") + 2
+
+
+@pytest.mark.parametrize("page,text", [
+    ("<table><tbody><td>a<td>b</table>", "a  b"), ("<table><td>a<td>b</table>", "a  b"), ("<table><thead><th>Name<th>Age<tbody><tr><td>Al<td>7</table>", "Name  Age\nAl    7"), ("<table><tbody><form><tr><td>a<td>b<tr><td>c</form></table>d", "a  b\nc\n\nd"),
+    ("<table><tr><form><td>a<td>b</form></table>", "a  b"), ("<table><thead>x<tr><td>a<tbody>y<b>z</b><tr><td>b<tfoot><p>w</table>", "x\nyz\n\nw\n\na\nb"), ("<table><colgroup>k<tr><td>a</table>", "k\na"), ("<table><div>u<tr><td>a</table>v", "u\na\n\nv"),
+    ("<table><tr><td>a</tr>late<td>b</table>", "late\na\nb"), ("<table><tr><td>a<template><tr><td>no</template>b<td>c</table>", "ab  c"), ("<table><tr><td>a<table><td>n</table><td>z</table>", "a  z\nn"),
+    ("so <math><mi>x</mi><mo>=</mo><mfrac><mn>1</mn><mn>2</mn></mfrac><semantics><mi>y</mi><annotation>tex</annotation></semantics></math> it", "so x = 1 2 y it"), ("<svg><title>t</title><defs/><style/><g><path d='M0'/><text x=1>one</text><text>two<tspan>!</tspan></text>stray</g></svg>b", "one two! b"),
+    ("<svg><text><![CDATA[a<b]]></text><foreignObject><p>p</p></foreignObject></svg>", "a<b\n\np"), ("<svg><path/><p>out", "out"), ("<svg><g display='none'><text>no</text></g><text>yes</text></svg>", "yes"),
+    ("a<textarea>\n x &amp; y\nz <b></textarea>c", "a\n x & y\nz <b>\nc"), ("<select><option>a b<option selected>c<optgroup label=more><option>d</select>e", "a b\nc\nmore\nd\ne"), ("n <input value=v> <input type=hidden value=h><input type=submit value=Send><input placeholder='your name'>", "n v Send your name"),
+    ("<html><head><title>t</title><body><p>hi", "hi"), ("<head><meta charset=x><p>hi", "hi"), ("<head><style>s</style>hi", "hi"), ("<pre>a <math><mi>x</mi></math>\n<table><td>b<td>c</table></pre>", "a x\nb  c"),
+])
+def test_no_visible_text_is_dropped(page, text):
+    assert page_text(page) == text
