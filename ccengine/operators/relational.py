@@ -6,6 +6,8 @@ come from a closure of its own.
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -22,6 +24,8 @@ from ccengine.sources.tables import read_table
 from ccengine.sources.vectors import cosine_pairs
 
 RHO = 8
+#: Graphs in which every line of lineitem takes part.
+WHOLE_GRAPHS = ("copurchase", "order_part")
 
 
 def edges_of(name: str, spark, d) -> DataFrame:
@@ -63,8 +67,8 @@ def _customers(spark, d) -> DataFrame:
 _CUSTOMERS_SQL = f"SELECT vertex, component, n_name AS nation, r_name AS region FROM {_cc('order_customer')} cc JOIN customer ON vertex = c_custkey * 4 + 1 JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
 
 
-def _isolated(spark, d) -> DataFrame:
-    used = edges_of("copurchase_45", spark, d).select(F.explode(F.array("u", "v")).alias("p_partkey"))
+def _isolated(spark, d, graph: str = "copurchase_45") -> DataFrame:
+    used = edges_of(graph, spark, d).select(F.explode(F.array("u", "v")).alias("p_partkey"))
     return read_table(spark, d, "part").select("p_partkey").join(used, "p_partkey", "left_anti")
 
 
@@ -80,8 +84,8 @@ def _rank_in_nation(spark, d) -> DataFrame:
     return rows.select("nation", "component", "size", F.rank().over(by).alias("rank"), F.dense_rank().over(by).alias("dense"))
 
 
-def _coverage(spark, d) -> DataFrame:
-    size = views.component_sizes(components_of("copurchase_45", spark, d))
+def _coverage(spark, d, graph: str = "copurchase_45") -> DataFrame:
+    size = views.component_sizes(components_of(graph, spark, d))
     by = Window.orderBy(F.col("size").desc(), "component")
     return size.select("component", F.row_number().over(by).alias("rank"), F.sum("size").over(by.rowsBetween(Window.unboundedPreceding, 0)).alias("covered"))
 
@@ -209,15 +213,21 @@ def _filters(spark, d) -> DataFrame:
     return rows.select(typed_id("l_orderkey", 0).alias("a"), typed_id("l_partkey", 2).alias("b"))
 
 
+def _returned(spark, d) -> DataFrame:
+    """Edges between orders and suppliers by an attribute of the line that made them."""
+    rows = read_table(spark, d, "lineitem").select(typed_id("l_suppkey", 3).alias("u"), typed_id("l_orderkey", 0).alias("v"), "l_returnflag")
+    return filter_edges(rows, "l_returnflag = 'R'").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
+
+
 _FILTER_SQL = "SELECT l_orderkey * 4 AS a, l_partkey * 4 + 2 AS b FROM lineitem WHERE (l_quantity BETWEEN 10 AND 12 AND l_returnflag IN ('A','R') AND l_shipdate IS NOT NULL AND l_linestatus IS DISTINCT FROM 'F') OR (l_returnflag LIKE 'N%' AND l_quantity = 1)"
 
 _COLOR = lambda v: color_portable_sql(v, RHO)
 _FOREST = f"SELECT vertex, component, CASE WHEN vertex = lead THEN component ELSE lead END AS parent FROM (SELECT vertex, component, min(vertex) OVER (PARTITION BY component, {_COLOR('vertex')}) AS lead FROM {_cc('copurchase_45')} cc)"
 
 
-def _bounds(spark, d) -> DataFrame:
-    cc = components_of("copurchase_45", spark, d)
-    m = edges_of("copurchase_45", spark, d).agg(F.count(F.lit(1)).alias("m"))
+def _bounds(spark, d, graph: str = "copurchase_45") -> DataFrame:
+    cc = components_of(graph, spark, d)
+    m = edges_of(graph, spark, d).agg(F.count(F.lit(1)).alias("m"))
     n = cc.agg(F.count(F.lit(1)).alias("n"), F.count_distinct("component").alias("c"))
     return n.join(F.broadcast(m)).select("n", "m", "c", ((F.col("n") - F.col("c")) / (F.col("c") * RHO)).alias("factor"), (F.col("n") / RHO + F.col("m") * (2 * RHO - 1) / (RHO * RHO)).alias("memory_rows"))
 
@@ -280,3 +290,33 @@ QUERIES: dict[str, tuple] = {
     "op_array_functions": (_array_functions, f"SELECT component, count(*) AS n, min(vertex) AS least, CAST(sum(vertex) AS BIGINT) AS total, count(*) FILTER (vertex % 4 = 2) AS parts, count(DISTINCT vertex % 4) AS kinds FROM {_cc('bulk_discount')} cc GROUP BY component"),
     "op_map_functions": (_map_functions, f"SELECT component, count(*) FILTER (vertex % 4 = 0) AS orders, count(*) FILTER (vertex % 4 = 2) AS parts, string_agg(DISTINCT CAST(vertex % 4 AS VARCHAR), ',' ORDER BY CAST(vertex % 4 AS VARCHAR)) AS tags FROM {_cc('returns_month')} cc GROUP BY component"),
 }
+
+#: What runs on the whole graphs too, and the cut graph that its text above names.
+_ON: dict[str, tuple] = {
+    "op_component_size": (lambda g, s, d: views.component_sizes(components_of(g, s, d)), "copurchase_45"),
+    "op_size_histogram": (lambda g, s, d: views.size_histogram(components_of(g, s, d)), "returns_month"),
+    "op_coverage_curve": (lambda g, s, d: _coverage(s, d, g), "copurchase_45"),
+    "op_local_roots": (lambda g, s, d: balance.local_roots(components_of(g, s, d), RHO), "copurchase_45"),
+    "op_rebalanced_forest": (lambda g, s, d: balance.rebalanced_forest(components_of(g, s, d), RHO), "copurchase_45"),
+    "op_partition_key": (lambda g, s, d: components_of(g, s, d).select("vertex", color_portable(F.col("component"), RHO).alias("part")), "copurchase_45"),
+    "op_theory_bounds": (lambda g, s, d: _bounds(s, d, g), "copurchase_45"),
+    "measure_traffic_star": (lambda g, s, d: theory.converged_traffic(components_of(g, s, d), RHO, "star"), "copurchase_45"),
+    "measure_traffic_balanced": (lambda g, s, d: theory.converged_traffic(components_of(g, s, d), RHO), "copurchase_45"),
+    "measure_children_star": (lambda g, s, d: theory.max_children(components_of(g, s, d), RHO, "star"), "copurchase_45"),
+    "measure_children_balanced": (lambda g, s, d: theory.max_children(components_of(g, s, d), RHO), "copurchase_45"),
+}
+
+
+def _on_graph(sql: str, cut_graph: str, graph: str) -> str:
+    """The same text over another graph."""
+    return sql.replace(_cc(cut_graph), _cc(graph)).replace(canonical_sql(cut_graph), canonical_sql(graph))
+
+
+for _name, (_query, _cut) in _ON.items():
+    for _graph in WHOLE_GRAPHS:
+        QUERIES[f"{_name}_{_graph}"] = (partial(_query, _graph), _on_graph(QUERIES[_name][1], _cut, _graph))
+QUERIES |= {
+    "op_isolated_parts_copurchase": (partial(_isolated, graph="copurchase"), _on_graph(QUERIES["op_isolated_parts"][1], "copurchase_45", "copurchase")),
+    "op_same_component_copurchase": (lambda s, d: views.same_component(components_of("copurchase", s, d), _pairs(s, d)), _on_graph(QUERIES["op_same_component"][1], "copurchase_45", "copurchase")),
+    "op_filter_attribute": (_returned, "SELECT greatest(l_suppkey * 4 + 3, l_orderkey * 4) AS u, least(l_suppkey * 4 + 3, l_orderkey * 4) AS v FROM lineitem WHERE l_returnflag = 'R'"),
+}

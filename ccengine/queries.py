@@ -23,7 +23,9 @@ from ccengine.streaming.incremental import replay, windowed_components
 
 #: Owners in the queries of the graphs, and in those of the ablations.
 GRAPH_RHO, ABLATION_RHO = 4, 8
-BASELINE_GRAPHS = ("returns_month", "copurchase_45", "order_chain")
+BASELINE_GRAPHS = ("returns_month", "copurchase_45", "order_chain", *relational.WHOLE_GRAPHS)
+#: Graphs of the ablations and of the measures: the small one has the plain names in measures.
+ABLATION_GRAPHS = ("copurchase_45", *relational.WHOLE_GRAPHS)
 
 
 def components(graph: str, conf: CCConf, spark: SparkSession, d: str) -> DataFrame:
@@ -38,42 +40,42 @@ def _run(graph: str, variant: str, spark: SparkSession, d: str, rho: int = ABLAT
     return connected_components(GRAPHS[graph].edges(spark, d), conf=CCConf(**({"rho": rho} | VARIANTS[variant])))
 
 
-def with_isolated(spark: SparkSession, d: str) -> DataFrame:
+def with_isolated(spark: SparkSession, d: str, graph: str = "copurchase_45") -> DataFrame:
     """Components of the co-purchase graph with all parts as vertices."""
     parts = read_table(spark, d, "part").select("p_partkey")
-    return connected_components(GRAPHS["copurchase_45"].edges(spark, d), parts, CCConf(rho=GRAPH_RHO)).components
+    return connected_components(GRAPHS[graph].edges(spark, d), parts, CCConf(rho=GRAPH_RHO)).components
 
 
-def measure_traffic(spark: SparkSession, d: str) -> DataFrame:
+def measure_traffic(spark: SparkSession, d: str, graph: str = "copurchase_45") -> DataFrame:
     """Edges sent and received by round and owner in the three versions of the traffic experiment."""
     out = None
     for name in ("no_balance_no_exclude", "balance_no_exclude", "original"):
-        part = runs.traffic(_run("copurchase_45", name, spark, d).metrics).withColumn("variant", F.lit(name))
+        part = runs.traffic(_run(graph, name, spark, d).metrics).withColumn("variant", F.lit(name))
         out = part if out is None else out.unionByName(part)
     return out
 
 
-def measure_outer_edges(spark: SparkSession, d: str) -> DataFrame:
+def measure_outer_edges(spark: SparkSession, d: str, graph: str = "copurchase_45") -> DataFrame:
     out = None
     for name in ("no_balance_no_discard", "balance_no_discard", "original"):
-        part = runs.outer_edges(_run("copurchase_45", name, spark, d).metrics).withColumn("variant", F.lit(name))
+        part = runs.outer_edges(_run(graph, name, spark, d).metrics).withColumn("variant", F.lit(name))
         out = part if out is None else out.unionByName(part)
     return out
 
 
-def measure_balance(spark: SparkSession, d: str) -> DataFrame:
+def measure_balance(spark: SparkSession, d: str, graph: str = "copurchase_45") -> DataFrame:
     """Imbalance by round of the three versions of the load experiment, with ten owners."""
     out = None
     for name in ("no_balance", "balance_initial", "original"):
-        part = runs.imbalance(_run("copurchase_45", name, spark, d, 10).metrics).withColumn("variant", F.lit(name))
+        part = runs.imbalance(_run(graph, name, spark, d, 10).metrics).withColumn("variant", F.lit(name))
         out = part if out is None else out.unionByName(part)
     return out
 
 
-def udtf_components(spark: SparkSession, d: str) -> DataFrame:
+def udtf_components(spark: SparkSession, d: str, graph: str = "bulk_discount") -> DataFrame:
     register(spark)
-    GRAPHS["bulk_discount"].edges(spark, d).createOrReplaceTempView("cc_udtf_edges")
-    return spark.sql("SELECT vertex, component FROM components_of(TABLE(cc_udtf_edges) WITH SINGLE PARTITION)")
+    GRAPHS[graph].edges(spark, d).createOrReplaceTempView(f"cc_udtf_{graph}")
+    return spark.sql(f"SELECT vertex, component FROM components_of(TABLE(cc_udtf_{graph}) WITH SINGLE PARTITION)")
 
 
 def stream_incremental(spark: SparkSession, d: str) -> DataFrame:
@@ -109,8 +111,9 @@ for _name, _graph in GRAPHS.items():
     QUERIES[f"cc_{_name}"] = partial(components, _name, CCConf(rho=GRAPH_RHO))
     ORACLES[f"cc_{_name}"] = closure_sql(_graph.sql)
 for _name, _changes in VARIANTS.items():
-    QUERIES[f"cc_{_name}_copurchase_45"] = partial(components, "copurchase_45", CCConf(**({"rho": ABLATION_RHO} | _changes)))
-    ORACLES[f"cc_{_name}_copurchase_45"] = closure_sql(GRAPHS["copurchase_45"].sql)
+    for _on in ABLATION_GRAPHS:
+        QUERIES[f"cc_{_name}_{_on}"] = partial(components, _on, CCConf(**({"rho": ABLATION_RHO} | _changes)))
+        ORACLES[f"cc_{_name}_{_on}"] = closure_sql(GRAPHS[_on].sql)
 for _name in BASELINES:
     for _on in BASELINE_GRAPHS:
         QUERIES[f"baseline_{_name}_{_on}"] = partial(baseline, _name, _on)
@@ -132,3 +135,9 @@ ORACLES |= {
     "op_windowed_components": "WITH c AS (" + closure_sql("SELECT CAST(floor(epoch(ts) / 86400) AS BIGINT) * 100000000 + user_id * 2 AS a, CAST(floor(epoch(ts) / 86400) AS BIGINT) * 100000000 + CAST(json_extract_string(props, '$.k') AS BIGINT) * 2 + 1 AS b FROM events") + ") SELECT vertex // 100000000 AS day, vertex % 100000000 AS vertex, component % 100000000 AS component FROM c",
     "cc_encoded_links": "WITH c AS (" + closure_sql(GRAPHS["page_link"].sql) + ") SELECT 'v' || lpad(CAST(vertex AS VARCHAR), 12, '0') AS vertex_key, 'v' || lpad(CAST(component AS VARCHAR), 12, '0') AS component_key FROM c",
 }
+for _on in relational.WHOLE_GRAPHS:
+    QUERIES |= {f"measure_{_name}_{_on}": partial(_query, graph=_on) for _name, _query in (("traffic", measure_traffic), ("outer_edges", measure_outer_edges), ("balance", measure_balance))}
+    QUERIES[f"op_udtf_components_{_on}"] = partial(udtf_components, graph=_on)
+    ORACLES[f"op_udtf_components_{_on}"] = closure_sql(GRAPHS[_on].sql)
+QUERIES["cc_isolated_parts_copurchase"] = partial(with_isolated, graph="copurchase")
+ORACLES["cc_isolated_parts_copurchase"] = ORACLES["cc_isolated_parts"].replace(_COPURCHASE, closure_sql(GRAPHS["copurchase"].sql))

@@ -101,3 +101,18 @@ def test_entry_points():
     import __spark_entry__ as entry
 
     assert set(library.QUERIES) <= set(entry.queries()) and set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_the_method_runs_on_whole_tables(spark):
+    """Every variant, baseline and measure is registered on graphs of all lines, and agrees there with a search."""
+    from ccengine.operators.baselines import BASELINES
+    from ccengine.plans.conf import VARIANTS
+
+    for graph in ("copurchase", "order_part"):
+        names = [f"cc_{v}_{graph}" for v in VARIANTS] + [f"baseline_{b}_{graph}" for b in BASELINES] + [f"op_udtf_components_{graph}"]
+        assert {*names, *(f"measure_{m}_{graph}" for m in ("traffic", "outer_edges", "balance", "traffic_star", "traffic_balanced", "children_star", "children_balanced")), f"op_rebalanced_forest_{graph}"} <= set(library.QUERIES)
+        want = closure(map(tuple, library.GRAPHS[graph].edges(spark, SMALL).collect()))
+        for name in (f"cc_no_balance_no_discard_{graph}", f"baseline_agnostic_{graph}", f"baseline_star_mapreduce_{graph}"):
+            assert {r.vertex: r.component for r in library.QUERIES[name](spark, SMALL).collect()} == want
+        assert {r.variant for r in library.QUERIES[f"measure_traffic_{graph}"](spark, SMALL).collect()} == {"original", "balance_no_exclude", "no_balance_no_exclude"}
+    assert not any("copurchase_45" in n for n in library.QUERIES if n.endswith("_copurchase")) and spark.read.parquet(f"{SMALL}/lineitem.parquet").count() == library.GRAPHS["order_part"].edges(spark, SMALL).count()
