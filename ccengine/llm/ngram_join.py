@@ -1,11 +1,12 @@
-"""Exact set similarity join on word shingles, answered as components.
+"""Set similarity join on word shingles, answered as components: exact but for a stated miss rate of candidates at low thresholds.
 
 1. Each text becomes a set of hashed shingles; equal sets are one class.
 2. Sets that can be similar are brought together. At thresholds of about 0.88
    and more this is exact: a pair at the threshold differs in at most d tokens,
    so of d + 1 + e segments of the hash space at least 1 + e are equal in both.
    Below, segments would be too short to tell, and bands of minima stand in,
-   which miss a pair at 0.8 with a probability of 4e-9. Sets that share a
+   as many as miss a pair at the threshold with a probability of MAX_MISS at
+   most. Sets that share a
    signature fall into one cluster (by union-find on a star of each signature).
 3. Within a cluster, index lists by token are kept in blocks by position. A
    probe skips the blocks whose sizes or positions rule out the overlap that is
@@ -19,7 +20,9 @@ holds a whole group; a cell returns no more links than it has sets.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -34,9 +37,8 @@ from ccengine.plans.checkpoints import cut
 ENTRIES = 1 << 17
 #: A block of a cluster holds about so many shingles or sets at most.
 BLOCK_TOKENS, BLOCK_SETS = 1_500_000, 2048
-#: Least mean size of a segment; bands and minima of a band: a pair of similarity 0.8 is missed once in 3e8, one of 0.85 once in 1e13.
-SEGMENT_TOKENS, BANDS, ROWS = 8, 64, 6
-_FACTORS = np.random.default_rng(77).integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+#: Least mean size of a segment; how often bands of minima may miss a pair at the threshold; minima of all bands that are taken, if that allows it.
+SEGMENT_TOKENS, MAX_MISS, MINIMA = 8, 4e-9, 384
 
 
 def size_classes(largest: int, num: int, den: int) -> list[int]:
@@ -87,11 +89,26 @@ def signatures(tokens: np.ndarray, num: int, den: int) -> np.ndarray:
     return np.concatenate(out).view(np.int64)
 
 
-def minhash_signatures(tokens: np.ndarray) -> np.ndarray:
-    """Signed 64-bit signatures of BANDS bands of ROWS minima each."""
-    least = np.concatenate([(_FACTORS[at : at + 32, None] * tokens[None, :]).min(1) for at in range(0, _FACTORS.size, 32)]).reshape(BANDS, ROWS)
-    out = mix(np.arange(BANDS, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-    for row in range(ROWS):
+def band_plan(num: int, den: int) -> tuple[int, int]:
+    """Bands, and minima of a band: as many minima as MINIMA allows, and bands for MAX_MISS at the threshold (64 of 6 at 0.8)."""
+    bands = lambda rows: max(1, math.ceil(math.log(MAX_MISS) / math.log1p(-((num / den) ** rows))))
+    rows = 1
+    while bands(rows + 1) * (rows + 1) <= MINIMA:
+        rows += 1
+    return bands(rows), rows
+
+
+@lru_cache(maxsize=8)
+def _factors(count: int) -> np.ndarray:
+    return np.random.default_rng(77).integers(0, 1 << 63, count, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+
+
+def minhash_signatures(tokens: np.ndarray, bands: int, rows: int) -> np.ndarray:
+    """Signed 64-bit signatures of bands of so many minima each."""
+    factors = _factors(bands * rows)
+    least = np.concatenate([(factors[at : at + 32, None] * tokens[None, :]).min(1) for at in range(0, factors.size, 32)]).reshape(bands, rows)
+    out = mix(np.arange(bands, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    for row in range(rows):
         out = mix(out ^ least[:, row])
     return out.view(np.int64)
 
@@ -100,7 +117,10 @@ def signatures_for(num: int, den: int):
     """Segments where they hold SEGMENT_TOKENS tokens at least; at lower thresholds they would be so short that
     common passages alone tie unlike documents together, and bands of minima take their place.
     """
-    return (lambda t: signatures(t, num, den)) if den + num >= 2 * SEGMENT_TOKENS * (den - num) else minhash_signatures
+    if den + num >= 2 * SEGMENT_TOKENS * (den - num):
+        return lambda t: signatures(t, num, den)
+    bands, rows = band_plan(num, den)
+    return lambda t: minhash_signatures(t, bands, rows)
 
 
 def _texts(column) -> Iterator[str | None]:
@@ -316,7 +336,9 @@ def similarity_components(docs: DataFrame, width: int = 3, numerator: int = 9, d
     A text's words are its runs of non-space characters, A-Z lower-cased; its
     set has the distinct runs of width words, or all of them as one if there are
     fewer. Two documents are linked if denominator * intersection >= numerator *
-    union. component_id is the smallest doc_id that links reach; n_links counts
+    union. At thresholds of 15/17 and more every such pair is found; below, a
+    pair at the threshold is missed with a probability of MAX_MISS at most, and
+    a more similar one more rarely, unless other links tie the two. component_id is the smallest doc_id that links reach; n_links counts
     the documents linked with this one.
 
     Null or blank texts have empty sets and are linked with nothing. Each row

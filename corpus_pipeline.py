@@ -34,7 +34,10 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of the documents that are linked by a Jaccard similarity of 0.8 in five-word shingles, the smallest id stays."""
+    """Of the documents that are linked by a Jaccard similarity of 0.8 in five-word shingles, the smallest id stays.
+
+    A pair at 0.8 is missed with a probability of 4e-9 at most (ngram_join.MAX_MISS).
+    """
     classes = similarity_components(docs, width=5, numerator=4, denominator=5)
     gone = classes.where(F.col("component_id") != F.col("doc_id")).select("doc_id").distinct()
     return docs.join(gone, "doc_id", "left_anti").select(COLUMNS)

@@ -278,3 +278,15 @@ def test_no_visible_word_is_lost(spark):
 ])
 def test_no_visible_text_is_dropped(page, text):
     assert page_text(page) == text
+
+
+@pytest.mark.parametrize("num,den", [(17, 20), (4, 5), (3, 5), (1, 2), (1, 5)])
+def test_bands_follow_the_threshold(num, den):
+    bands, rows = ngram_join.band_plan(num, den)
+    assert (1 - (num / den) ** rows) ** bands <= ngram_join.MAX_MISS and ((num, den) != (4, 5) or (bands, rows) == (64, 6))
+    rng, sign = np.random.default_rng(num), ngram_join.signatures_for(num, den)
+    for _ in range(150):
+        own = rng.integers(0, 1 << 63, 10 * den, dtype=np.uint64)
+        common, rest = own[: 10 * num], own[10 * num :]
+        a, b = (np.unique(np.concatenate((common, x))) for x in (rest[: rest.size // 2], rest[rest.size // 2 :]))
+        assert np.intersect1d(sign(a), sign(b)).size
