@@ -18,7 +18,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ccengine.llm.common import fingerprint, read
+from ccengine.llm.common import fingerprint, fresh, read
 from ccengine.plans.checkpoints import cut_observed
 
 WORD_GAP = "[^\\p{L}\\p{N}]+"
@@ -54,7 +54,7 @@ def tuned_bits(shortest: int | None, containment: float, max_miss: float) -> int
     return 64
 
 
-def _if_small(rows: int):
+def if_small(rows: int):
     """A broadcast for a counted table within the bound, else the table as it is, for a shuffled join."""
     return F.broadcast if rows <= BROADCAST_ROWS else lambda df: df
 
@@ -73,6 +73,18 @@ def containment_pairs(docs: DataFrame, items: DataFrame, width: int = 5, contain
     same holds for items. Pairs with a null id on either side are reported with
     that null. Extra columns are ignored. Empty tables give no pairs.
     """
+    pairs = row_pairs(docs, items, width, containment, max_miss, doc_id, item_id, text_col)
+    best = F.max(F.struct("containment", "n_shared", "n_item"))
+    return pairs.groupBy("doc_id", "item_id").agg(best.alias("b")).select("doc_id", "item_id", "b.n_shared", "b.n_item", "b.containment")
+
+
+def row_key(doc_id: str, text_col: str) -> list[Column]:
+    """What tells rows of docs apart: two hashes of id and text."""
+    return fingerprint(F.col(doc_id), F.coalesce(F.col(text_col), F.lit("")))
+
+
+def row_pairs(docs: DataFrame, items: DataFrame, width: int = 5, containment: float = 0.8, max_miss: float = 1e-9, doc_id: str = "doc_id", item_id: str = "item_id", text_col: str = "text") -> DataFrame:
+    """As containment_pairs, but for each row of docs: (doc_id, r1, r2, item_id, ...) with its row_key."""
     wanted = with_shingles(items.select(F.col(item_id).alias("item_id"), F.col(text_col).alias("text")), width)
     fp = fingerprint(F.col("item_id"), F.concat_ws(",", F.col("s").cast("array<string>")))
     wanted = wanted.where(F.size("s") > 0).select("item_id", fp[0].alias("q"), "s", F.size("s").alias("n_item")).dropDuplicates(["q"])
@@ -82,9 +94,9 @@ def containment_pairs(docs: DataFrame, items: DataFrame, width: int = 5, contain
     # Least class in which the shingle is the minimum of its bin: the one before it must fall in another bin.
     least = F.when(F.col("at") == 0, F.lit(0)).otherwise(F.greatest(F.lit(0), _prefix_bits(F.col("h"), F.get("s", F.col("at") - 1)) - bits))
     sketch = wanted.select("q", "item_id", "n_item", "s", F.posexplode("s").alias("at", "h")).select("h", "q", least.cast("int").alias("least"))
-    hint = _if_small(stats["rows"])
+    hint = if_small(stats["rows"])
 
-    row = fingerprint(F.col(doc_id), F.coalesce(F.col(text_col), F.lit("")))
+    row = row_key(doc_id, text_col)
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text_col).alias("text"), row[0].alias("r1"), row[1].alias("r2"))
     sets = with_shingles(rows, width).select("r1", "r2", "s").where(F.size("s") > 0)
     classed = sets.withColumn("c", F.ceil(F.log2(F.size("s"))).cast("int"))
@@ -99,22 +111,24 @@ def containment_pairs(docs: DataFrame, items: DataFrame, width: int = 5, contain
     candidates, seen = cut_observed(found.select("r1", "r2", "q").distinct(), rows=F.count(F.lit(1)))
 
     # Exact containment of the candidates: their documents are shingled again, whole.
-    again = rows.join(_if_small(seen["rows"])(candidates.select("r1", "r2").distinct()), ["r1", "r2"], "left_semi")
+    again = rows.join(if_small(seen["rows"])(candidates.select("r1", "r2").distinct()), ["r1", "r2"], "left_semi")
     held = with_shingles(again, width).select("doc_id", "r1", "r2", F.explode_outer("s").alias("h"))
     parts = wanted.select("q", F.explode("s").alias("h"))
     # Copies of a row count once: the set holds no more than the item's shingles.
     shared = held.join(hint(parts), "h").groupBy("doc_id", "r1", "r2", "q").agg(F.size(F.collect_set("h")).cast("long").alias("n_shared"))
     pairs = shared.join(candidates, ["r1", "r2", "q"], "left_semi").join(hint(wanted.select("q", "item_id", F.col("n_item").cast("long"))), "q")
-    pairs = pairs.where(F.col("n_shared") >= F.lit(containment) * F.col("n_item")).withColumn("containment", F.col("n_shared") / F.col("n_item"))
-    best = F.max(F.struct("containment", "n_shared", "n_item"))
-    return pairs.groupBy("doc_id", "item_id").agg(best.alias("b")).select("doc_id", "item_id", "b.n_shared", "b.n_item", "b.containment")
+    return pairs.where(F.col("n_shared") >= F.lit(containment) * F.col("n_item")).withColumn("containment", F.col("n_shared") / F.col("n_item"))
 
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
-    """docs without the documents that hold an item; rows and columns are otherwise as they were."""
-    bad = containment_pairs(docs, items, **options).select("doc_id").distinct()
-    key = options.get("doc_id", "doc_id")
-    return docs.join(bad.select(F.col("doc_id").alias("__bad")), F.col(key).eqNullSafe(F.col("__bad")), "left_anti")
+    """docs without the rows that hold an item; rows and columns are otherwise as they were.
+
+    Each row goes or stays by its own text, also where rows share an id or have none.
+    """
+    bad = row_pairs(docs, items, **options).select("r1", "r2").distinct()
+    a, b = fresh(docs, "row1"), fresh(docs, "row2")
+    key = row_key(options.get("doc_id", "doc_id"), options.get("text_col", "text"))
+    return docs.withColumns({a: key[0], b: key[1]}).join(bad, (F.col(a) == F.col("r1")) & (F.col(b) == F.col("r2")), "left_anti").drop(a, b)
 
 
 def op5_decontamination(spark, sf_dir: str) -> DataFrame:

@@ -12,12 +12,12 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ccengine.llm.decontaminate import drop_contaminated
+from ccengine.llm.decontaminate import drop_contaminated, if_small, row_key
 from ccengine.llm.langid import label_languages
 from ccengine.llm.line_dedup import drop_shared_lines
 from ccengine.llm.mixing import mix_sources
 from ccengine.llm.ngram_join import similarity_components
-from ccengine.plans.checkpoints import ensure_folder
+from ccengine.plans.checkpoints import cut, cut_observed, ensure_folder
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -37,14 +37,27 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     """Of the documents that are linked by a Jaccard similarity of 0.8 in five-word shingles, the smallest id stays.
 
     A pair at 0.8 is missed with a probability of 4e-9 at most (ngram_join.MAX_MISS).
+    Rows are told apart by id and text: rows that share an id, or have none, go
+    or stay by their own text, and one row of each group stays, a row without an
+    id only if none of the group has one. Rows without words are all kept.
     """
-    classes = similarity_components(docs, width=5, numerator=4, denominator=5)
-    gone = classes.where(F.col("component_id") != F.col("doc_id")).select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(COLUMNS)
+    keyed = docs.withColumn("row", row_key("doc_id", "text")[0])
+    classes = cut(similarity_components(keyed.select("row", "text"), width=5, numerator=4, denominator=5, id_col="row").where("n_links > 0").select(F.col("doc_id").alias("row"), "component_id"))
+    once = classes.groupBy("row").agg(F.count(F.lit(1)).alias("n"), F.first("component_id").alias("group"))
+    told = keyed.select("row", "doc_id").distinct().join(once, "row")
+    stays = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row"))
+    stay = told.groupBy("group").agg(stays.alias("s")).select("s.row")
+    # Copies of the row that stays are dealt with apart, as there are few.
+    many, seen = cut_observed(once.where("n > 1").select("row").join(stay, "row", "left_semi"), rows=F.count(F.lit(1)))
+    gone = once.select("row").join(stay, "row", "left_anti").unionByName(many)
+    kept = keyed.join(gone, "row", "left_anti")
+    if seen["rows"]:
+        kept = kept.unionByName(keyed.join(if_small(seen["rows"])(many), "row", "left_semi").dropDuplicates(["row"]), allowMissingColumns=False)
+    return kept.select(COLUMNS)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold four fifths of a benchmark item's five-word shingles go."""
+    """Documents that hold four fifths of a benchmark item's five-word shingles go, each row by its own text, whatever its id."""
     return drop_contaminated(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet")).select(COLUMNS)
 
 

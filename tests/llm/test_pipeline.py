@@ -33,3 +33,17 @@ def test_run_and_registry(spark):
     assert corpus_pipeline.run(spark, SMALL).count() > 0
     assert {n.split("_")[0] for n in registry.QUERIES} == {f"op{i}" for i in range(1, 11)}
     assert set(registry.ORACLES) <= set(registry.QUERIES)
+
+
+def test_rows_go_by_their_own_text(spark):
+    """Repeated and missing ids: a row is dropped for its own text, and one row of a group stays."""
+    item = spark.read.parquet(f"{SMALL}/benchmark.parquet").first().text
+    text = lambda k: " ".join(f"{k}{i}" for i in range(60))
+    rows = [(1, text("a")), (5, text("a")), (5, text("b")), (6, text("c")), (6, text("c")), (None, text("d")), (None, text("d")), (None, text("e")), (7, text("e")), (8, None), (8, None), (9, text("f")), (9, item), (None, item), (None, text("g"))]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in rows], "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    key = lambda r: (r[0] is None, r[0] or 0, r[1] or "")
+    tell = lambda df: sorted(((r.doc_id, r.text) for r in df.collect()), key=key)
+    near = corpus_pipeline.near_duplicates(spark, docs, SMALL)
+    assert near.columns == docs.columns
+    assert tell(near) == sorted([(1, text("a")), (5, text("b")), (6, text("c")), (None, text("d")), (7, text("e")), (8, None), (8, None), (9, text("f")), (9, item), (None, text("g"))], key=key)
+    assert tell(corpus_pipeline.decontamination(spark, docs, SMALL)) == sorted([r for r in rows if r[1] != item], key=key)
