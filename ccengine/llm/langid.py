@@ -122,25 +122,28 @@ def has_letter(text: str) -> bool:
 
 
 def fit_languages(labelled: DataFrame, order: int = 3, fit_rows: int = FIT_ROWS, fit_bytes: int = FIT_BYTES, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Model:
-    """A model from a bounded sample: of each language the fit_rows rows with the least hashed ids, among texts of at most fit_bytes bytes.
+    """A model from a bounded sample: of each language the fit_rows rows with the least hashed ids, those of at most fit_bytes bytes first.
 
+    Longer texts fill up what is left, each by its first fit_bytes bytes, so that
+    a language of long texts is learned as well.
     Rows without text or language are left out. Counting runs on the executors;
     the driver gets the counts of a sample that is bounded by the parameters and
     the number of languages.
     """
     rows = labelled.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
-    rows = rows.where(F.col("text").isNotNull() & F.col("lang").isNotNull() & (F.octet_length("text") <= fit_bytes))
-    keyed = rows.withColumn("key", F.xxhash64(F.lit(9), "doc_id", F.octet_length("text")))
-    first = Window.partitionBy("lang").orderBy("key", "doc_id")
+    rows = rows.where(F.col("text").isNotNull() & F.col("lang").isNotNull())
+    keyed = rows.withColumn("key", F.xxhash64(F.lit(9), "doc_id", F.octet_length("text"))).withColumn("long", F.octet_length("text") > fit_bytes)
+    first = Window.partitionBy("lang").orderBy("long", "key", "doc_id")
     # Only hashes are ranked; each partition passes on its own first rows.
-    chosen = keyed.select("lang", "key", "doc_id").withColumn("k", F.row_number().over(first)).where(F.col("k") <= fit_rows)
-    sample = keyed.join(F.broadcast(chosen.select("lang", "key").distinct()), ["lang", "key"], "left_semi").select("lang", "text")
+    chosen = keyed.select("lang", "long", "key", "doc_id").withColumn("k", F.row_number().over(first)).where(F.col("k") <= fit_rows)
+    sample = keyed.join(F.broadcast(chosen.select("lang", "key").distinct()), ["lang", "key"], "left_semi").select("lang", F.substring("text", 1, fit_bytes).alias("text"))
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             by: dict[str, list[bytes]] = {}
             for lang, text in zip(batch.column("lang").to_pylist(), batch.column("text").to_pylist()):
-                by.setdefault(lang, []).append(text.encode("utf-8", "surrogatepass"))
+                data = text.encode("utf-8", "surrogatepass")
+                by.setdefault(lang, []).append(data if len(data) <= fit_bytes else data[:fit_bytes].decode("utf-8", "ignore").encode())
             for lang, texts in by.items():
                 for depth in range(order + 1):
                     gram, n = np.unique(np.concatenate([_grams(np.frombuffer(t, np.uint8), depth) for t in texts]), return_counts=True)

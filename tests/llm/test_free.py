@@ -290,3 +290,10 @@ def test_bands_follow_the_threshold(num, den):
         common, rest = own[: 10 * num], own[10 * num :]
         a, b = (np.unique(np.concatenate((common, x))) for x in (rest[: rest.size // 2], rest[rest.size // 2 :]))
         assert np.intersect1d(sign(a), sign(b)).size
+
+
+def test_languages_of_long_texts_are_learned(spark):
+    rows = [(i, "the cat sat on the mat " * 3, "en") for i in range(5)] + [(10 + i, "été là où le chat dort " * 40, "fr") for i in range(5)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    model = langid.fit_languages(df, fit_bytes=200)
+    assert model.languages == ["en", "fr"] and model.label("le chat dort")[0] == "fr" and model.label("the mat")[0] == "en"
