@@ -21,13 +21,17 @@ class LocalTree:
     lead: np.ndarray
 
 
-def tree_of(u, v, xu, xv, kernel: str, balance: bool) -> LocalTree:
-    """Union-find over the edges (u, v) whose ends have the colors xu and xv, then rebalancing if asked for."""
+def tree_of(u, v, xu, xv, kernel: str, balance: bool, clock: list | None = None) -> LocalTree:
+    """Union-find over the edges (u, v) whose ends have the colors xu and xv, then rebalancing if asked for; clock takes the time between the two and the end."""
     ids, first = np.unique(np.concatenate((u, v)), return_index=True)
     color = np.concatenate((xu, xv))[first]
     root = KERNELS[kernel](ids.size, np.searchsorted(ids, u), np.searchsorted(ids, v))
+    told = [time.perf_counter()]
     lead = local_roots(root, color)
-    return LocalTree(ids, color, balanced_parents(root, lead) if balance else root, lead)
+    tree = LocalTree(ids, color, balanced_parents(root, lead) if balance else root, lead)
+    if clock is not None:
+        clock += [*told, time.perf_counter()]
+    return tree
 
 
 def forest_edges(tree: LocalTree) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -44,11 +48,14 @@ def forest_edges(tree: LocalTree) -> tuple[np.ndarray, np.ndarray, np.ndarray, n
 
 @dataclass
 class Options:
+    """change: an edge has changed if it was neither held nor received (known), or, as first described, if the pointer differs (pointer)."""
+
     kernel: str
     balance: bool
     exclude: bool
     discard: bool
     resend: str
+    change: str = "known"
 
 
 def _pairs(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -59,26 +66,32 @@ def owner_step(pid: int, state, inbox, opt: Options) -> tuple[dict, dict, dict]:
     """The work of one owner in one round.
 
     state: arrays v, p, xv, xp of the pointers held; inbox: arrays u, v, xu, xv
-    of the edges received. Returns the pointers that are new or changed, the
-    messages with their addressees, and the counters of the round.
+    of the edges received, and if ends were replaced by the local roots that
+    they hang under, raw, which is false for such edges. Returns the pointers
+    to be held (v, p, xv, xp, with a, the local root of v in its own color, and
+    inner), the messages with their addressees, and the counters of the round.
 
     A tree edge counts as changed if it is neither in the inbox nor among the
     pointers held before. Spanning edges are sent when they are changed or when
     their source is a local root that lives here (or any local root, by option).
     """
+    clock = [time.perf_counter()]
     began = time.time()
     tree = tree_of(
         np.concatenate((state["v"], inbox["u"])), np.concatenate((state["p"], inbox["v"])),
-        np.concatenate((state["xv"], inbox["xu"])), np.concatenate((state["xp"], inbox["xv"])), opt.kernel, opt.balance,
+        np.concatenate((state["xv"], inbox["xu"])), np.concatenate((state["xp"], inbox["xv"])), opt.kernel, opt.balance, clock,
     )
     n, here = tree.ids.size, np.arange(tree.ids.size)
     at = lambda x: np.searchsorted(tree.ids, x)
-    held_v, held_p = at(state["v"]), at(state["p"])
-    known = np.concatenate((_pairs(n, held_v, held_p), _pairs(n, at(inbox["u"]), at(inbox["v"]))))
+    before = here.copy()
+    before[at(state["v"])] = at(state["p"])
     moved = tree.parent != here
     inner = tree.color == pid
     spans = moved & ~(inner & inner[tree.parent])
-    changed = moved & ~np.isin(_pairs(n, here, tree.parent), known)
+    changed = moved & (tree.parent != before)
+    if opt.change == "known":
+        raw = inbox.get("raw", slice(None))
+        changed &= ~np.isin(_pairs(n, here, tree.parent), _pairs(n, at(inbox["u"][raw]), at(inbox["v"][raw])))
 
     if opt.exclude:
         lead = tree.lead == here
@@ -94,20 +107,20 @@ def owner_step(pid: int, state, inbox, opt: Options) -> tuple[dict, dict, dict]:
     msg, to = msg[away], to[away]
     ends = tree.parent[msg]
 
-    keep = inner if opt.discard else np.ones(n, bool)
-    before = np.full(n, -1, np.int64)
-    before[held_v] = held_p
-    fresh = np.flatnonzero(keep & (before != tree.parent))
-    delta = {"v": tree.ids[fresh], "p": tree.ids[tree.parent[fresh]], "xv": tree.color[fresh], "xp": tree.color[tree.parent[fresh]]}
+    keep = np.flatnonzero(inner) if opt.discard else here
+    up = tree.parent[keep]
+    held = {"v": tree.ids[keep], "p": tree.ids[up], "xv": tree.color[keep], "xp": tree.color[up], "a": tree.ids[tree.lead[keep]], "inner": inner[keep]}
     messages = {"u": tree.ids[msg], "v": tree.ids[ends], "xu": tree.color[msg], "xv": tree.color[ends], "dest": to}
-    arrays = sum(x.nbytes for part in (state, inbox, delta, messages) for x in part.values()) + 4 * tree.ids.nbytes
+    arrays = sum(x.nbytes for part in (state, inbox, held, messages) for x in part.values()) + 4 * tree.ids.nbytes
+    clock.append(time.perf_counter())
+    ms = [int(1000 * (b - a)) for a, b in zip(clock, clock[1:])]
     counters = {
-        "sent": int(to.size), "received": int(inbox["u"].size), "changed": int((changed & spans).sum()),
+        "sent": int(to.size), "received": int(inbox["u"].size), "changed": int((changed & spans).sum()), "moved": int((before[keep] != up).sum()),
         "outer_edges": int((inbox["xu"] != pid).sum() + (state["xv"] != pid).sum()), "inner_rows": int(inner.sum()),
         "children": int(np.bincount(tree.parent[moved], minlength=1).max()) if moved.any() else 0,
-        "began_ms": int(began * 1000), "busy_ms": int((time.time() - began) * 1000), "peak_bytes": int(arrays),
+        "began_ms": int(began * 1000), "busy_ms": sum(ms), "find_ms": ms[0], "balance_ms": ms[1], "pick_ms": ms[2], "peak_bytes": int(arrays),
     }
-    return delta, messages, counters
+    return held, messages, counters
 
 
 def final_labels(v: np.ndarray, p: np.ndarray) -> np.ndarray:

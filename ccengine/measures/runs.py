@@ -35,18 +35,42 @@ def reduction(a: DataFrame, b: DataFrame, name: str = "sent") -> DataFrame:
     return both.select("round", "x", "y", (F.col("x") / F.greatest("y", F.lit(1))).alias("factor"))
 
 
+#: The steps of an owner's work in a round, in order: union-find, rebalancing, choosing what to send and keep.
+STEPS = ("find", "balance", "pick")
+
+
 def timeline(metrics: DataFrame) -> DataFrame:
-    """Start and end of each owner's work in each round, in ms."""
-    return metrics.select("round", "pid", F.col("began_ms").alias("start_ms"), (F.col("began_ms") + F.col("busy_ms")).alias("end_ms"))
+    """Start and end of each step of each owner's work in each round, in ms."""
+    rows, start = [], F.col("began_ms")
+    for step in STEPS:
+        rows.append(F.struct(F.lit(step).alias("step"), start.alias("start_ms"), (start + F.col(f"{step}_ms")).alias("end_ms")))
+        start = start + F.col(f"{step}_ms")
+    return metrics.select("round", "pid", F.inline(F.array(*rows)))
 
 
 def idle_share(metrics: DataFrame) -> DataFrame:
-    """By owner, the part of the rounds' wall time that it wasn't working; a round lasts as long as its slowest owner."""
-    wall = metrics.groupBy("round").agg((F.max(F.col("began_ms") + F.col("busy_ms")) - F.min("began_ms")).alias("wall"))
+    """By owner, the part of the run that it waits for the slowest owner of each round, if each owner has a processor of its own.
+
+    Only the time that owners work for counts, so that what tasks wait for a core isn't taken for idleness.
+    """
+    wall = metrics.groupBy("round").agg(F.max("busy_ms").alias("wall"))
     both = metrics.join(wall, "round").groupBy("pid").agg(F.sum("busy_ms").alias("busy"), F.sum("wall").alias("wall"))
     return both.select("pid", (1 - F.col("busy") / F.greatest("wall", F.lit(1))).alias("idle"))
 
 
+def communication(metrics: DataFrame) -> DataFrame:
+    """One row: rows, steps: what the network makes a run wait for, in edges.
+
+    A round's messages take as long as the busiest owner takes to send or to
+    receive its own; that is the time of communication up to the time of one edge.
+    The first work's inbox is the redistribution, the messages of each round follow.
+    """
+    sent = metrics.groupBy("round").agg(F.max("sent").alias("s"))
+    got = metrics.groupBy((F.col("round") - 1).alias("round")).agg(F.max("received").alias("r")).where("round >= 0")
+    most = sent.join(got, "round", "left").select(F.greatest("s", F.coalesce("r", F.lit(0).cast("long"))).alias("h"))
+    return most.agg(F.coalesce(F.sum("h"), F.lit(0).cast("long")).alias("rows"), F.count(F.lit(1)).alias("steps"))
+
+
 def memory_profile(metrics: DataFrame) -> DataFrame:
     """Peak bytes of the owners' arrays: mean, least, most."""
     peak = metrics.groupBy("pid").agg(F.max("peak_bytes").alias("p"))

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import math
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -13,13 +12,14 @@ from pyspark.sql import functions as F
 
 from ccengine.functions.color import color
 from ccengine.kernel.buf import Options, final_labels, forest_edges, owner_step, tree_of
-from ccengine.plans.checkpoints import cut, cut_observed, fixed_plans
+from ccengine.plans.checkpoints import cut, cut_observed, fixed_plans, forget
 from ccengine.plans.conf import CCConf
+from ccengine.plans.rounds import RoundStore
 from ccengine.sources.model import canonical_edges
 
 FOREST = "u bigint, v bigint, xu int, xv int"
 ROUND = "kind tinyint, pid int, u bigint, v bigint, xu int, xv int, dest int, stats map<string,bigint>"
-STATE, MESSAGE, COUNTER = 1, 2, 3
+STATE, MESSAGE, COUNTER, ARCHIVE = 1, 2, 3, 4
 
 
 @dataclass
@@ -78,90 +78,107 @@ def route(forest: DataFrame, rho: int) -> DataFrame:
     return forest.select(F.explode(owners).alias("pid"), "u", "v", "xu", "xv").repartitionById(rho, "pid")
 
 
-def _emit(pid: int, delta: dict, messages: dict, counters: dict) -> pa.Table:
-    def rows(kind: int, u, v, xu, xv, dest, stats) -> pa.Table:
+def _emit(pid: int, held: dict, messages: dict, counters: dict, archive: str | None) -> pa.Table:
+    """What an owner has to say: its pointers, its messages, its counters, and after the first work its archive.
+
+    The archive holds a row for each vertex of the owner: the local root that it
+    hangs under from then on ("lead"), or itself ("own"). Pointers that the
+    archive tells needn't be held.
+    """
+    def rows(kind: int, u, v, xu, xv, dest, stats=None) -> pa.Table:
         n = len(u)
         return pa.table([
             pa.array(np.full(n, kind, np.int8)), pa.array(np.full(n, pid, np.int32)), pa.array(u, pa.int64()), pa.array(v, pa.int64()),
-            pa.array(xu, pa.int32()), pa.array(xv, pa.int32()), pa.array(dest, pa.int32()), pa.array(stats, pa.map_(pa.string(), pa.int64())),
+            pa.array(xu, pa.int32()), pa.array(xv, pa.int32()), pa.array(dest, pa.int32()), pa.array(stats or [None] * n, pa.map_(pa.string(), pa.int64())),
         ], names=["kind", "pid", "u", "v", "xu", "xv", "dest", "stats"])
 
-    none = lambda n: [None] * n
-    n, m = len(delta["v"]), len(messages["u"])
-    return pa.concat_tables([
-        rows(STATE, delta["v"], delta["p"], delta["xv"], delta["xp"], np.full(n, pid), none(n)),
-        rows(MESSAGE, messages["u"], messages["v"], messages["xu"], messages["xv"], messages["dest"], none(m)),
-        rows(COUNTER, [0], [0], [pid], [pid], [pid], [list(counters.items())]),
-    ])
+    needed = held["v"] != held["p"]
+    if archive == "lead":
+        needed &= ~held["inner"] | (held["a"] == held["v"])
+    v, p, xv, xp = (held[name][needed] for name in ("v", "p", "xv", "xp"))
+    parts = [
+        rows(STATE, v, p, xv, xp, np.full(v.size, pid)),
+        rows(MESSAGE, messages["u"], messages["v"], messages["xu"], messages["xv"], messages["dest"]),
+        rows(COUNTER, [None], [None], [pid], [pid], [pid], [list(counters.items())]),
+    ]
+    if archive:
+        own, color = held["v"][held["inner"]], held["xv"][held["inner"]]
+        parts.append(rows(ARCHIVE, own, held["a"][held["inner"]] if archive == "lead" else own, color, color, color))
+    return pa.concat_tables(parts)
 
 
-def _options(conf: CCConf) -> Options:
-    return Options(conf.kernel, conf.rebalance == "every", conf.exclude_unchanged, conf.discard_outer, conf.resend)
+def _options(conf: CCConf, first: bool = False) -> dict:
+    balance = conf.rebalance == "every" or (first and conf.rebalance == "initial")
+    return {"kernel": conf.kernel, "balance": balance, "exclude": conf.exclude_unchanged, "discard": conf.discard_outer, "resend": conf.resend, "change": conf.change}
 
 
 def first_round(inbox: DataFrame, conf: CCConf) -> DataFrame:
     """The first work of each owner: no pointers held yet."""
-    opt = _options(conf).__dict__ | {"balance": conf.rebalance != "never"}
+    opt = _options(conf, True)
+    archive = "lead" if conf.rebalance == "every" else "own"
 
     def run(key, table):
         pid = key[0].as_py()
         got = dict(zip(("u", "v", "xu", "xv"), _columns(table, "u", "v", "xu", "xv")))
-        held = {"v": got["u"][:0], "p": got["v"][:0], "xv": got["xu"][:0], "xp": got["xv"][:0]}
-        return _emit(pid, *owner_step(pid, held, got, Options(**opt)))
+        none = {"v": got["u"][:0], "p": got["v"][:0], "xv": got["xu"][:0], "xp": got["xv"][:0]}
+        return _emit(pid, *owner_step(pid, none, got, Options(**opt)), archive)
 
     return inbox.groupBy("pid").applyInArrow(run, ROUND)
 
 
-def round_step(state: DataFrame, inbox: DataFrame, conf: CCConf) -> DataFrame:
-    """One round of every owner; the pointers held stay where they are, only the inbox has moved."""
-    opt = _options(conf).__dict__
-
-    def run(key, held, got):
-        pid = key[0].as_py()
-        held = dict(zip(("v", "p", "xv", "xp"), _columns(held, "v", "p", "xv", "xp")))
-        got = dict(zip(("u", "v", "xu", "xv"), _columns(got, "u", "v", "xu", "xv")))
-        return _emit(pid, *owner_step(pid, held, got, Options(**opt)))
+def archive_of(out: DataFrame, rho: int) -> DataFrame:
+    """(pid, v, a): v hangs under a, both in the hands of pid; in place and in order for the lookups of all rounds."""
+    return out.where(F.col("kind") == ARCHIVE).select("pid", F.col("u").alias("v"), F.col("v").alias("a")).repartitionById(rho, "pid").sortWithinPartitions("pid", "v")
 
-    return state.groupBy("pid").cogroup(inbox.groupBy("pid")).applyInArrow(run, ROUND)
 
+def inboxes(out: DataFrame, archive: DataFrame | None, rho: int) -> DataFrame:
+    """Pointers and messages by owner, with the archived ends of edges replaced by their local roots.
 
-def _messages(out: DataFrame, rho: int) -> DataFrame:
-    return out.where(F.col("kind") == MESSAGE).select(F.col("dest").alias("pid"), "u", "v", "xu", "xv").repartitionById(rho, "pid")
-
+    Only these rows move; the archive is looked up in place.
+    """
+    got = out.where(F.col("kind") != ARCHIVE).select(F.col("dest").alias("pid"), "kind", "u", "v", "xu", "xv").repartitionById(rho, "pid")
+    if archive is None:
+        return got.withColumn("raw", F.lit(True))
+    one, two = (archive.select("pid", F.col("v").alias(end), F.col("a").alias(f"a{end}")) for end in ("u", "v"))
+    both = got.join(one, ["pid", "u"], "left").join(two, ["pid", "v"], "left")
+    u, v = F.coalesce("au", "u"), F.coalesce("av", "v")
+    return both.select("pid", "kind", u.alias("u"), v.alias("v"), "xu", "xv", ((u == F.col("u")) & (v == F.col("v"))).alias("raw"))
 
-def _delta(out: DataFrame) -> DataFrame:
-    return out.where(F.col("kind") == STATE).select("pid", F.col("u").alias("v"), F.col("v").alias("p"), F.col("xu").alias("xv"), F.col("xv").alias("xp"))
 
+def round_step(inbox: DataFrame, conf: CCConf) -> DataFrame:
+    """One round of every owner."""
+    opt = _options(conf)
 
-def patch(state: DataFrame, out: DataFrame, conf: CCConf, rho: int) -> DataFrame:
-    """Put the changed pointers into the state; only they are shuffled.
+    def run(key, table):
+        pid = key[0].as_py()
+        kind = table.column("kind").to_numpy()
+        part = lambda k: table.filter(pa.array(kind == k))
+        held = dict(zip(("v", "p", "xv", "xp"), _columns(part(STATE), "u", "v", "xu", "xv")))
+        got = dict(zip(("u", "v", "xu", "xv", "raw"), _columns(part(MESSAGE), "u", "v", "xu", "xv", "raw")))
+        got["raw"] = got["raw"].astype(bool)
+        return _emit(pid, *owner_step(pid, held, got, Options(**opt)), None)
 
-    Owners know all their own vertices after their first work, so without the
-    pointers of others no row is ever added.
-    """
-    new = _delta(out).select("pid", "v", F.col("p").alias("p2"), F.col("xv").alias("x2"), F.col("xp").alias("y2")).repartitionById(rho, "pid")
-    joined = state.join(new, ["pid", "v"], "left" if conf.discard_outer else "full_outer")
-    return joined.select("pid", "v", F.coalesce("p2", "p").alias("p"), F.coalesce("x2", "xv").alias("xv"), F.coalesce("y2", "xp").alias("xp"))
+    return inbox.groupBy("pid").applyInArrow(run, ROUND)
 
 
-def compress(state: DataFrame) -> DataFrame:
-    """vertex -> local root -> root, inside each owner: no shuffle."""
+def compress(archive: DataFrame, out: DataFrame, rho: int) -> DataFrame:
+    """vertex -> local root -> root, inside each owner; only the last pointers, few as they are, move."""
 
     def run(key, table):
-        v, p, xv = _columns(table, "v", "p", "xv")
-        own = xv == key[0].as_py()
-        return pa.table({"vertex": v[own], "component": final_labels(v, p)[own]})
+        v, p = _columns(table, "u", "v")
+        return pa.table({"pid": np.full(v.size, key[0].as_py(), np.int32), "a": v, "root": final_labels(v, p)})
 
-    return state.groupBy("pid").applyInArrow(run, "vertex bigint, component bigint")
+    held = out.where(F.col("kind") == STATE).select("pid", "u", "v").groupBy("pid").applyInArrow(run, "pid int, a bigint, root bigint").repartitionById(rho, "pid")
+    return archive.join(held.hint("shuffle_hash"), ["pid", "a"], "left").select(F.col("v").alias("vertex"), F.coalesce("root", "a").alias("component"))
 
 
 def _counts() -> dict:
     total = lambda name: F.coalesce(F.sum(F.col("stats")[name]), F.lit(0))
-    return {"changed": total("changed"), "sent": total("sent"), "moved": F.count(F.when(F.col("kind") == STATE, 1))}
+    return {"changed": total("changed"), "sent": total("sent"), "moved": total("moved")}
 
 
 def counters_of(out: DataFrame, number: int) -> DataFrame:
-    names = ("sent", "received", "changed", "outer_edges", "inner_rows", "children", "began_ms", "busy_ms", "peak_bytes")
+    names = ("sent", "received", "changed", "outer_edges", "inner_rows", "children", "began_ms", "busy_ms", "find_ms", "balance_ms", "pick_ms", "peak_bytes")
     return out.where(F.col("kind") == COUNTER).select(F.lit(number).alias("round"), "pid", *(F.col("stats")[name].alias(name) for name in names))
 
 
@@ -174,46 +191,67 @@ def _settled(conf: CCConf, seen: dict, out: DataFrame, last: DataFrame | None) -
     return edges(out).exceptAll(edges(last)).isEmpty() and edges(last).exceptAll(edges(out)).isEmpty()
 
 
-def connected_components(edges: DataFrame, vertices: DataFrame | None = None, conf: CCConf | None = None) -> CCResult:
+def balanced_forest(clean: DataFrame, conf: CCConf) -> tuple[DataFrame, int]:
+    """The chunks' forests, and the number of owners that they are balanced for.
+
+    Without a given number, forests are made with one color and counted; then
+    the forests of a task are merged and balanced for the owners chosen.
+    """
+    if conf.rho is not None:
+        return local_forest(colored(clean, conf, conf.rho), conf), conf.rho
+    forest, seen = cut_observed(local_forest(colored(clean, conf, 1), conf), rows=F.count(F.lit(1)))
+    rho = conf.chosen_rho(seen["rows"])
+    return (forest if rho == 1 else local_forest(colored(forest, conf, rho), conf)), rho
+
+
+def connected_components(edges: DataFrame, vertices: DataFrame | None = None, conf: CCConf | None = None, store: RoundStore | None = None) -> CCResult:
     """Label every vertex with the smallest vertex of its component.
 
     edges: two integer columns, any direction, repeats and loops allowed; rows
     with a null end go by conf.nulls. vertices: optional first column with ids
-    that may lack edges. An empty graph gives an empty result.
+    that may lack edges. An empty graph gives an empty result. store: where
+    rounds are kept, so that another driver can go on after the last one.
 
-    One job makes the local forests and hands them to the owners; each round is
-    one job over the owners' inboxes and one that patches their pointers. The
-    driver sees only counters.
+    One job makes the local forests, hands them to the owners and does their
+    first work; one puts the vertices that hang under local roots aside; each
+    round is one job over what is left: local roots and messages. The driver
+    sees only counters.
     """
     conf = conf or CCConf()
     spark = edges.sparkSession
-    clean = canonical_edges(edges, loops=True, nulls=conf.nulls)
     with fixed_plans(spark):
-        if conf.rho is None:
-            # One owner's forest is a forest for any number of owners: count it, then color it.
-            forest, seen = cut_observed(local_forest(colored(clean, conf, 1), conf), rows=F.count(F.lit(1)))
-            rho = max(1, math.ceil(seen["rows"] / conf.rows_per_owner))
-            forest = colored(forest, conf, rho)
+        told = store.resume(conf) if store else None
+        if told:
+            number, rho, archive, out, seen = told
+            archive = cut(archive.repartitionById(rho, "pid").sortWithinPartitions("pid", "v"))
         else:
-            rho = conf.rho
-            forest = local_forest(colored(clean, conf, rho), conf)
-        out, seen = cut_observed(first_round(route(forest, rho), conf), **_counts())
-        state = cut(_delta(out).repartitionById(rho, "pid"))
-        metrics, number, last = [counters_of(out, 0)], 0, None
+            forest, rho = balanced_forest(canonical_edges(edges, loops=True, nulls=conf.nulls), conf)
+            number = 0
+            out, seen = cut_observed(first_round(route(forest, rho), conf), **_counts())
+            archive = cut(archive_of(out, rho))
+            if store:
+                store.archive(archive)
+                store.keep(0, rho, conf, out, seen)
+        looked_up = archive if conf.rebalance == "every" else None
+        metrics, last = [counters_of(out, number)], None
         while not (seen["sent"] == 0 or (number and _settled(conf, seen, out, last))):
             number += 1
             if number > conf.max_rounds:
                 raise RuntimeError(f"not settled after {conf.max_rounds} rounds")
-            last = out
-            out, seen = cut_observed(round_step(state, _messages(out, rho), conf), **_counts())
-            if seen["moved"]:
-                state = cut(patch(state, out, conf, rho))
+            before, last = last, out
+            out, seen = cut_observed(round_step(inboxes(last, looked_up, rho), conf), **_counts())
             metrics.append(counters_of(out, number))
-        labels = compress(state)
-    told = metrics[0]
+            if store:
+                store.keep(number, rho, conf, out, seen)
+                if before is not None:
+                    forget(before)
+        labels = compress(archive, out, rho)
+    if store:
+        metrics = [store.counters()]
+    counted = metrics[0]
     for part in metrics[1:]:
-        told = told.unionByName(part)
+        counted = counted.unionByName(part)
     if vertices is not None:
         ids = vertices.select(F.col(vertices.columns[0]).cast("bigint").alias("vertex")).dropna().distinct()
         labels = labels.unionByName(ids.join(labels.select("vertex"), "vertex", "left_anti").select("vertex", F.col("vertex").alias("component")))
-    return CCResult(labels, told, number, rho)
+    return CCResult(labels, counted, number, rho)

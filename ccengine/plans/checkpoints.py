@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 from contextlib import contextmanager
 
+from py4j.protocol import Py4JError
 from pyspark.sql import DataFrame, Observation, SparkSession
 
 
@@ -31,11 +32,14 @@ def _without_estimates(df: DataFrame) -> DataFrame:
     checkpoints would double the digits of the estimate in every round, until
     planning takes longer than the work. Partitioning and order are kept.
     """
-    jvm, plan = df.sparkSession._jvm, df._jdf.queryExecution().logical()
-    none = getattr(getattr(jvm.scala, "None$"), "MODULE$")
-    session = df.sparkSession._jsparkSession
-    bare = jvm.org.apache.spark.sql.execution.LogicalRDD(plan.output(), plan.rdd(), plan.outputPartitioning(), plan.outputOrdering(), False, none, session, none, none)
-    return DataFrame(jvm.org.apache.spark.sql.classic.Dataset.ofRows(session, bare), df.sparkSession)
+    try:
+        jvm, plan = df.sparkSession._jvm, df._jdf.queryExecution().logical()
+        none = getattr(getattr(jvm.scala, "None$"), "MODULE$")
+        session = df.sparkSession._jsparkSession
+        bare = jvm.org.apache.spark.sql.execution.LogicalRDD(plan.output(), plan.rdd(), plan.outputPartitioning(), plan.outputOrdering(), False, none, session, none, none)
+        return DataFrame(jvm.org.apache.spark.sql.classic.Dataset.ofRows(session, bare), df.sparkSession)
+    except (AttributeError, TypeError, Py4JError):  # another Spark's plan nodes: slower to plan, same rows
+        return df
 
 
 def cut_observed(df: DataFrame, **metrics) -> tuple[DataFrame, dict]:
@@ -45,6 +49,29 @@ def cut_observed(df: DataFrame, **metrics) -> tuple[DataFrame, dict]:
     return done, seen.get
 
 
+def _files(spark: SparkSession, path: str):
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark._jsc.hadoopConfiguration()), where
+
+
+def folder_names(spark: SparkSession, path: str) -> list[str]:
+    """Names in a folder of any file system that Spark reads; none if it isn't there."""
+    fs, where = _files(spark, path)
+    return [f.getPath().getName() for f in fs.listStatus(where)] if fs.exists(where) else []
+
+
+def delete_folder(spark: SparkSession, path: str) -> None:
+    fs, where = _files(spark, path)
+    fs.delete(where, True)
+
+
+def forget(df: DataFrame) -> None:
+    """Delete the files of a checkpoint that nothing reads any more."""
+    plan = df._jdf.queryExecution().logical()
+    if plan.getClass().getSimpleName() == "LogicalRDD" and (where := plan.rdd().getCheckpointFile()).isDefined():
+        delete_folder(df.sparkSession, where.get())
+
+
 @contextmanager
 def fixed_plans(spark: SparkSession):
     """Plans that keep a checkpoint's partitioning: no adaptive change, no broadcast joins."""

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass, replace
 
 CHOICES = {
@@ -10,17 +11,20 @@ CHOICES = {
     "pre_reduce": ("buf", "uf", "none"),
     "resend": ("inner", "any", "none"),
     "termination": ("count", "compare"),
+    "change": ("known", "pointer"),
     "color": ("xx", "portable"),
 }
 
 
 @dataclass(frozen=True)
 class CCConf:
-    """rho: owners; None chooses them from the size of the forest, rows_per_owner forest edges each.
+    """rho: owners; None chooses them from the size of the forest (chosen_rho).
 
     chunk_rows bounds the edges that one local forest is made from. max_rounds
     raises instead of returning labels that aren't settled. compare stops on
-    equal edge sets instead of on the counters.
+    equal edge sets instead of on the counters. change="pointer" is the rule of
+    change as first described: a pointer that was forgotten counts as changed
+    when it comes again, so that runs with discarding don't end; for study only.
     """
 
     rho: int | None = None
@@ -31,9 +35,11 @@ class CCConf:
     discard_outer: bool = True
     resend: str = "inner"
     termination: str = "count"
+    change: str = "known"
     color: str = "xx"
     chunk_rows: int = 4_000_000
     rows_per_owner: int = 2_000_000
+    most_rows_per_owner: int = 64_000_000
     max_rounds: int = 200
     nulls: str = "drop"
 
@@ -46,6 +52,16 @@ class CCConf:
         if self.chunk_rows < 1:
             raise ValueError("chunk_rows must be at least 1")
 
+    def chosen_rho(self, rows: int) -> int:
+        """Owners for a forest of so many edges: rows_per_owner each.
+
+        No more than the cube root of the edges, where both terms of the bound
+        on a vertex's children are alike, unless an owner would then hold more
+        than most_rows_per_owner.
+        """
+        most = max(math.ceil(rows ** (1 / 3)), math.ceil(rows / self.most_rows_per_owner))
+        return max(1, min(math.ceil(rows / self.rows_per_owner), most))
+
     def but(self, **changes) -> CCConf:
         return replace(self, **changes)
 
@@ -71,6 +87,7 @@ VARIANTS: dict[str, dict] = {
     "resend_any": {"resend": "any"},
     "rho_1": {"rho": 1},
     "color_portable": {"color": "portable"},
+    "auto_rho": {"rho": None, "rows_per_owner": 500},
 }
 
 #: Compared systems that are this engine under other settings.

@@ -89,7 +89,10 @@ def test_measures_move_as_reported(spark, tangled):
     assert runs.reduction(got["no_balance_no_exclude"], m).where("factor >= 1").count() > 0
     assert all(0 <= r.idle <= 1 for r in runs.idle_share(m).collect())
     assert runs.memory_profile(m).first()["least"] > 0
-    assert runs.timeline(m).where("end_ms < start_ms").isEmpty()
+    steps = runs.timeline(m)
+    assert steps.where("end_ms < start_ms").isEmpty() and {r.step for r in steps.select("step").distinct().collect()} == set(runs.STEPS)
+    told = {k: runs.communication(x).first()["rows"] for k, x in got.items()}
+    assert told["original"] < told["no_balance_no_exclude"]
     assert runs.loglog_slope([1, 2, 4], [3, 6, 12]) == pytest.approx(1)
     assert runs.capacity([(1, True), (4, True), (9, False)]) == 4
     assert runs.report_cube(m).count() > 0 and runs.initial_reduction(10, 4) == 0.4
@@ -109,15 +112,93 @@ def test_theory_bounds_hold(spark, tangled, rho):
     assert {v: tree[tree[p]] for v, p in tree.items()} == want
 
 
-def test_state_is_not_shuffled_in_a_round(spark, tangled):
-    from ccengine.operators.components import _delta, colored, first_round, local_forest, patch, round_step, route
+def test_the_archive_is_not_shuffled_in_a_round(spark, tangled):
+    from ccengine.operators.components import archive_of, colored, compress, first_round, inboxes, local_forest, round_step, route
     from ccengine.plans.checkpoints import cut, fixed_plans
 
     conf = CCConf(rho=4)
     with fixed_plans(spark):
         out = cut(first_round(route(local_forest(colored(canonical_edges(tangled[0]), conf, 4), conf), 4), conf))
-        state = cut(_delta(out).repartitionById(4, "pid"))
-        inbox = cut(route(out.where("kind = 2").select("u", "v", "xu", "xv"), 4))
-        for plan in (round_step(state, inbox, conf), patch(state, out, conf, 4)):
+        archive = cut(archive_of(out, 4))
+        for plan in (round_step(inboxes(out, archive, 4), conf), compress(archive, out, 4)):
             text = plan._jdf.queryExecution().executedPlan().toString()
-            assert text.count("Exchange") <= 1, text
+            assert text.count("Exchange REPARTITION") + text.count("Exchange hashpartitioning") <= 2, text
+            for line, below in zip(text.splitlines(), text.splitlines()[1:]):
+                assert not ("Exchange" in line and "ExistingRDD" in below and "a#" in below), text
+
+
+def rmat_pairs(spark, scale, partitions):
+    from ccengine.sources.rmat import rmat
+
+    return rmat(spark, scale).repartition(partitions, "a", "b")
+
+
+def test_the_default_spreads_edges_over_owners(spark):
+    edges = rmat_pairs(spark, 12, 16).cache()
+    auto = connected_components(edges, conf=CCConf(rows_per_owner=1500))
+    first = auto.metrics.where("round = 0").agg(F.max("received").alias("most"), F.avg("received").alias("mean"), F.max("sent").alias("sent")).first()
+    assert 8 <= auto.rho <= 40 and first["most"] <= 2 * first["mean"]
+    plain = connected_components(edges, conf=CCConf(rho=auto.rho, **VARIANTS["no_balance_no_exclude"]))
+    worst = plain.metrics.where("round = 0").agg(F.max("received"), F.max("sent")).first()
+    assert worst[0] > 3 * first["most"] and worst[1] > 3 * first["sent"]
+    assert labels(auto.components) == closure((r.a, r.b) for r in edges.collect())
+
+
+def test_chosen_owners_are_bounded():
+    conf = CCConf()
+    assert conf.chosen_rho(0) == conf.chosen_rho(2_000_000) == 1 and conf.chosen_rho(2_000_001) == 2
+    assert conf.chosen_rho(10**12) == -(-(10**12) // conf.most_rows_per_owner) and conf.chosen_rho(10**10) == 2155
+    assert CCConf(rows_per_owner=1).chosen_rho(1000) == 10
+
+
+def test_plain_forests_crowd_one_owner():
+    # Four chunks whose trees all have vertex 2, which owner 1 holds, as the root.
+    from ccengine.kernel.buf import forest_edges, tree_of
+
+    own = np.array([0, 1, 1, 2, 0, 2, 3, 3, 0, 3, 1, 2, 0, 1, 2, 3])
+    rng, got = np.random.default_rng(4), {}
+    chunks = [rng.permutation(np.arange(3, 16))[:10] for _ in range(4)]
+    for balance in (False, True):
+        inbox = np.zeros(4, int)
+        for chunk in chunks:
+            u, v = chunk, np.concatenate(([2], chunk[:-1]))
+            _, _, xu, xv = forest_edges(tree_of(u, v, own[u], own[v], "vector", balance))
+            for a, b in zip(xu.tolist(), xv.tolist()):
+                inbox[list({a, b})] += 1
+        got[balance] = inbox
+    assert got[False][1] == 40 and got[False][1] > 2 * np.delete(got[False], 1).max()
+    assert got[True][1] < 0.7 * got[False][1] and got[True].max() <= 2 * got[True].mean()
+
+
+def test_later_rounds_cost_local_roots_only(spark):
+    path = [(i, i + 1) for i in range(6000)]
+    edges = frame(spark, path).repartition(8)
+    run = connected_components(edges, conf=CCConf(rho=8))
+    assert run.rounds > 0 and run.components.where("component <> 0").isEmpty()
+    held = {r["round"]: r.rows for r in run.metrics.groupBy("round").agg(F.sum("inner_rows").alias("rows")).collect()}
+    assert held[0] == 6001 and held[run.rounds] <= 2 * run.rho
+
+
+def test_a_lost_run_goes_on(spark, tmp_path):
+    from ccengine.plans.checkpoints import folder_names
+    from ccengine.plans.rounds import RoundStore
+
+    path = [(i * 7919 % 6007, (i + 1) * 7919 % 6007) for i in range(6000)]
+    edges, conf = frame(spark, path).repartition(8), CCConf(rho=8)
+    whole = connected_components(edges, conf=conf)
+    assert whole.rounds >= 2
+    store = RoundStore(spark, str(tmp_path / "rounds"))
+    with pytest.raises(RuntimeError):
+        connected_components(edges, conf=conf.but(max_rounds=whole.rounds - 1), store=store)
+    assert store.last() == whole.rounds - 1
+    again = connected_components(frame(spark, []), conf=conf, store=RoundStore(spark, str(tmp_path / "rounds")))
+    assert again.rounds == whole.rounds and labels(again.components) == labels(whole.components) == closure(path)
+    assert again.metrics.agg(F.sum("sent")).first() == whole.metrics.agg(F.sum("sent")).first()
+    assert len([n for n in folder_names(spark, store.path) if n.startswith("round-")]) == 2
+    with pytest.raises(ValueError):
+        connected_components(edges, conf=conf.but(kernel="plain"), store=store)
+
+
+def test_the_first_rule_of_change_does_not_end(spark):
+    with pytest.raises(RuntimeError):
+        connected_components(frame(spark, [(i, i + 1) for i in range(60)]).repartition(4), conf=CCConf(rho=4, change="pointer", max_rounds=25))

@@ -60,6 +60,18 @@ def test_worked_example_of_one_owner():
     assert [int((x["dest"] == 1).sum()) for x in (plain, balanced)] == [6, 2]
 
 
+def test_worked_example_of_the_count_of_changes():
+    # 12 hangs under 2 from before; all other pointers are new. 8, 12, 4 and 5 are counted: 6 and 7 stay inside owner 2.
+    color = {2: 1, 4: 0, 8: 0, 12: 0, 5: 2, 6: 2, 7: 2}
+    edges = [(8, 2), (12, 8), (6, 4), (7, 6), (7, 5), (5, 4)]
+    u, v = (np.array(x) for x in zip(*edges))
+    inbox = {"u": u, "v": v, "xu": np.array([color[x] for x in u.tolist()]), "xv": np.array([color[x] for x in v.tolist()])}
+    state = {"v": np.array([12]), "p": np.array([2]), "xv": np.array([0]), "xp": np.array([1])}
+    _, sent, counters = owner_step(2, state, inbox | {"u": np.append(u, 4), "v": np.append(v, 2), "xu": np.append(inbox["xu"], 0), "xv": np.append(inbox["xv"], 1)}, Options("vector", True, True, True, "inner", "pointer"))
+    assert counters["changed"] == 4
+    assert {(a, b) for a, b in zip(sent["u"].tolist(), sent["v"].tolist())} == {(8, 4), (12, 4), (4, 2), (5, 2)}
+
+
 def test_labels_from_pointers():
     v, p = np.array([9, 4, 7, 5]), np.array([4, 1, 7, 4])
     assert final_labels(v, p).tolist() == [1, 1, 7, 1]
