@@ -18,12 +18,10 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ccengine.llm.common import fingerprint, fresh, read
+from ccengine.llm.common import by_place, fingerprint, if_small, pick, place, read
 from ccengine.plans.checkpoints import cut_observed
 
 WORD_GAP = "[^\\p{L}\\p{N}]+"
-#: Rows that a broadcast may hold, counted before: some 50 bytes each, 50 MB in memory at most.
-BROADCAST_ROWS = 1_000_000
 
 
 def shingle_hashes(text: Column, width: int) -> Column:
@@ -54,11 +52,6 @@ def tuned_bits(shortest: int | None, containment: float, max_miss: float) -> int
     return 64
 
 
-def if_small(rows: int):
-    """A broadcast for a counted table within the bound, else the table as it is, for a shuffled join."""
-    return F.broadcast if rows <= BROADCAST_ROWS else lambda df: df
-
-
 def _prefix_bits(h: Column, before: Column) -> Column:
     """How many leading bits tell h from the hash before it."""
     return F.lit(65) - F.char_length(F.bin(h.bitwiseXOR(before)))
@@ -85,7 +78,7 @@ def row_key(doc_id: str, text_col: str) -> list[Column]:
 
 def row_pairs(docs: DataFrame, items: DataFrame, width: int = 5, containment: float = 0.8, max_miss: float = 1e-9, doc_id: str = "doc_id", item_id: str = "item_id", text_col: str = "text") -> DataFrame:
     """As containment_pairs, but for each row of docs: (doc_id, r1, r2, item_id, ...) with its row_key."""
-    wanted = with_shingles(items.select(F.col(item_id).alias("item_id"), F.col(text_col).alias("text")), width)
+    wanted = with_shingles(pick(items, item_id=item_id, text=text_col), width)
     fp = fingerprint(F.col("item_id"), F.concat_ws(",", F.col("s").cast("array<string>")))
     wanted = wanted.where(F.size("s") > 0).select("item_id", fp[0].alias("q"), "s", F.size("s").alias("n_item")).dropDuplicates(["q"])
     wanted, stats = cut_observed(wanted, shortest=F.min("n_item"), rows=F.coalesce(F.sum("n_item"), F.lit(0)))
@@ -96,8 +89,8 @@ def row_pairs(docs: DataFrame, items: DataFrame, width: int = 5, containment: fl
     sketch = wanted.select("q", "item_id", "n_item", "s", F.posexplode("s").alias("at", "h")).select("h", "q", least.cast("int").alias("least"))
     hint = if_small(stats["rows"])
 
-    row = row_key(doc_id, text_col)
-    rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text_col).alias("text"), row[0].alias("r1"), row[1].alias("r2"))
+    row = row_key("doc_id", "text")
+    rows = pick(docs, doc_id=doc_id, text=text_col).select("doc_id", "text", row[0].alias("r1"), row[1].alias("r2"))
     sets = with_shingles(rows, width).select("r1", "r2", "s").where(F.size("s") > 0)
     classed = sets.withColumn("c", F.ceil(F.log2(F.size("s"))).cast("int"))
     if bits < 64:
@@ -126,9 +119,9 @@ def drop_contaminated(docs: DataFrame, items: DataFrame, **options) -> DataFrame
     Each row goes or stays by its own text, also where rows share an id or have none.
     """
     bad = row_pairs(docs, items, **options).select("r1", "r2").distinct()
-    a, b = fresh(docs, "row1"), fresh(docs, "row2")
-    key = row_key(options.get("doc_id", "doc_id"), options.get("text_col", "text"))
-    return docs.withColumns({a: key[0], b: key[1]}).join(bad, (F.col(a) == F.col("r1")) & (F.col(b) == F.col("r2")), "left_anti").drop(a, b)
+    key = row_key(*(f"c{place(docs, options.get(name, usual))}" for name, usual in (("doc_id", "doc_id"), ("text_col", "text"))))
+    kept = by_place(docs).withColumns({"r1": key[0], "r2": key[1]}).join(bad, ["r1", "r2"], "left_anti")
+    return kept.drop("r1", "r2").toDF(*docs.columns)
 
 
 def op5_decontamination(spark, sf_dir: str) -> DataFrame:

@@ -23,8 +23,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType
 
-from ccengine.llm.common import read
+from ccengine.llm.common import pick, read, with_columns_of
 
 #: Bounds of the sample that a model is fitted on: rows for each language, and bytes of a row.
 FIT_ROWS, FIT_BYTES = 400, 32_768
@@ -130,7 +131,7 @@ def fit_languages(labelled: DataFrame, order: int = 3, fit_rows: int = FIT_ROWS,
     the driver gets the counts of a sample that is bounded by the parameters and
     the number of languages.
     """
-    rows = labelled.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
+    rows = pick(labelled, doc_id=id_col, text=text_col, lang=lang_col)
     rows = rows.where(F.col("text").isNotNull() & F.col("lang").isNotNull())
     keyed = rows.withColumn("key", F.xxhash64(F.lit(9), "doc_id", F.octet_length("text"))).withColumn("long", F.octet_length("text") > fit_bytes)
     first = Window.partitionBy("lang").orderBy("long", "key", "doc_id")
@@ -166,19 +167,12 @@ def fit_languages(labelled: DataFrame, order: int = 3, fit_rows: int = FIT_ROWS,
 def label_with(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame:
     """docs plus lang_pred, score and bits_per_byte, replacing columns of these names."""
     told = docs.sparkSession.sparkContext.broadcast(model)
-    rest = [c for c in docs.columns if c not in ("lang_pred", "score", "bits_per_byte")]
-    at = rest.index(text_col)
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(rest).schema.fields) + ", lang_pred string, score double, bits_per_byte double"
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            texts = batch.column(at)
-            got = [told.value.label(texts[i].as_py()) for i in range(len(texts))]
-            cols = list(zip(*got)) if got else [(), (), ()]
-            extra = [pa.array(cols[0], pa.string()), pa.array(cols[1], pa.float64()), pa.array(cols[2], pa.float64())]
-            yield pa.RecordBatch.from_arrays([*batch.columns, *extra], names=[*rest, "lang_pred", "score", "bits_per_byte"])
+    def fill(texts: pa.Array) -> list[pa.Array]:
+        got = list(zip(*(told.value.label(texts[i].as_py()) for i in range(len(texts))))) or [(), (), ()]
+        return [pa.array(got[0], pa.string()), pa.array(got[1], pa.float64()), pa.array(got[2], pa.float64())]
 
-    return docs.select(rest).mapInArrow(run, schema)
+    return with_columns_of(docs, text_col, [("lang_pred", StringType()), ("score", DoubleType()), ("bits_per_byte", DoubleType())], fill)
 
 
 def held_out(id_col: str = "doc_id"):
@@ -193,7 +187,7 @@ def label_languages(docs: DataFrame, order: int = 3, **fit) -> DataFrame:
     go to the first language by code points. All columns pass through; an empty
     table gives an empty one.
     """
-    return label_with(docs, fit_languages(docs.where(~held_out()), order, **fit))
+    return label_with(docs, fit_languages(pick(docs, doc_id="doc_id", text="text", lang="lang").where(~held_out()), order, **fit))
 
 
 def op9_language_id(spark, sf_dir: str) -> DataFrame:

@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ccengine.llm.common import NOT_SPACE, fingerprint, read
+from ccengine.llm.common import NOT_SPACE, fingerprint, pick, read
 
 
 @dataclass
@@ -79,9 +79,9 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epoch
     document either. Extra columns are ignored; empty tables give empty tables.
     The same rows and seed give the same mix.
     """
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    row = fingerprint(F.col(id_col), text)
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), text.alias("text"), word_count(text).alias("size"), row[0].alias("r1"), row[1].alias("r2"))
+    text = F.coalesce("text", F.lit(""))
+    row = fingerprint(F.col("doc_id"), text)
+    rows = pick(docs, doc_id=id_col, source=source_col, text=text_col).select("doc_id", "source", text.alias("text"), word_count(text).alias("size"), row[0].alias("r1"), row[1].alias("r2"))
     # Nulls of source take part in joins as a value.
     rows = rows.withColumn("s", F.struct(F.col("source").isNull().alias("none"), F.coalesce("source", F.lit("")).alias("name")))
     rows = rows.withColumn("bucket", F.pmod(F.xxhash64(F.lit(seed), "r1", "r2"), F.lit(buckets)).cast("int"))

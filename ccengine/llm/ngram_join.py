@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ccengine.llm.common import read
+from ccengine.llm.common import pick, read
 from ccengine.llm.shingles import mix, set_fingerprint, shingle_set
 from ccengine.operators.components import connected_components
 from ccengine.plans.checkpoints import cut
@@ -347,7 +347,7 @@ def similarity_components(docs: DataFrame, width: int = 3, numerator: int = 9, d
     an empty table gives an empty one. Shingles are compared by 64 bits of hash.
     """
     num, den = numerator, denominator
-    rows = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), F.col(text_col).alias("text"))
+    rows = pick(docs, doc_id=id_col, text=text_col).withColumn("doc_id", F.col("doc_id").cast("bigint"))
     sets = cut(_sets(rows, width))
     live = sets.where("n > 0 and doc_id is not null")
     classes = live.groupBy("f1", "f2", "n").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"))

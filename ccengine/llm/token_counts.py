@@ -3,14 +3,14 @@
 from __future__ import annotations
 
 import re
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
+from pyspark.sql.types import BooleanType, LongType
 
-from ccengine.llm.common import read
+from ccengine.llm.common import read, with_columns_of
 
 BATCH_BYTES, PIECE_CHARS = 4 << 20, 1 << 14
 #: A single space between two characters of words that are letters or digits in ASCII: no piece of a vocabulary of word-initial pieces spans it.
@@ -74,27 +74,23 @@ def count_tokens(docs: DataFrame, path: str, limit: int = 4096, text_col: str =
     Rows are handed to the tokenizer in groups of about 4 MB of text. All other
     columns pass through; an empty table gives an empty one.
     """
-    rest = [c for c in docs.columns if c not in ("n_bytes", "n_tokens", "over_limit")]
-    at = rest.index(text_col)
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(rest).schema.fields) + ", n_bytes bigint, n_tokens bigint, over_limit boolean"
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        count = None
-        for batch in batches:
-            count = count or counter(path)
-            n_bytes, n_tokens, group, held = [], [], [], 0
-            for i in range(batch.num_rows):
-                text = batch.column(at)[i].as_py() or ""
-                n_bytes.append(len(text.encode("utf-8", "surrogatepass")))
-                group.append(text)
-                held += n_bytes[-1]
-                if held >= BATCH_BYTES or i == batch.num_rows - 1:
-                    n_tokens += count(group)
-                    group, held = [], 0
-            extra = [pa.array(n_bytes, pa.int64()), pa.array(n_tokens, pa.int64()), pa.array([n > limit for n in n_tokens], pa.bool_())]
-            yield pa.RecordBatch.from_arrays([*batch.columns, *extra], names=[*rest, "n_bytes", "n_tokens", "over_limit"])
-
-    return docs.select(rest).mapInArrow(run, schema)
+    held: list = []
+
+    def fill(texts: pa.Array) -> list[pa.Array]:
+        if not held:
+            held.append(counter(path))
+        n_bytes, n_tokens, group, size = [], [], [], 0
+        for i in range(len(texts)):
+            text = texts[i].as_py() or ""
+            n_bytes.append(len(text.encode("utf-8", "surrogatepass")))
+            group.append(text)
+            size += n_bytes[-1]
+            if size >= BATCH_BYTES or i == len(texts) - 1:
+                n_tokens += held[0](group)
+                group, size = [], 0
+        return [pa.array(n_bytes, pa.int64()), pa.array(n_tokens, pa.int64()), pa.array([n > limit for n in n_tokens], pa.bool_())]
+
+    return with_columns_of(docs, text_col, [("n_bytes", LongType()), ("n_tokens", LongType()), ("over_limit", BooleanType())], fill)
 
 
 def op8_token_counts(spark, sf_dir: str) -> DataFrame:

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ccengine.llm.common import read
+from ccengine.llm.common import pick, read
 
 CELL_VECTORS, CELL_QUERIES = 16_384, 4_096
 LONG = (1 << 63) - 1
@@ -88,7 +88,7 @@ def exact_top_k(queries: DataFrame, vectors: DataFrame, k: int = 5, scale: int =
     candidates give fewer rows; empty tables give none. Extra columns are ignored.
     """
     def ready(df: DataFrame) -> DataFrame:
-        out = df.select(F.col(id_col).cast("bigint").alias("id"), quantized(vector_col, scale).alias("x"))
+        out = pick(df, id=id_col, x=vector_col).select(F.col("id").cast("bigint").alias("id"), quantized("x", scale).alias("x"))
         return out.where(F.col("id").isNotNull() & F.col("x").isNotNull())
 
     v, q = ready(vectors), ready(queries)

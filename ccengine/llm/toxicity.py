@@ -14,15 +14,14 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, IntegerType
 
-from ccengine.llm.common import read
+from ccengine.llm.common import if_small, pick, read, with_columns_of
 from ccengine.plans.checkpoints import cut_observed
 
 BITS, SIZES = 18, (3, 4, 5)
 #: Bounds of the fit: labelled rows that the weights are fitted on, and features.
 FIT_ROWS, FEATURES = 4000, 4096
-#: Labelled ids that a broadcast may hold, counted before (some 40 bytes each); beyond, texts and labels are shuffled to meet.
-BROADCAST_ROWS = 1_000_000
 _PIECE = 1 << 18
 _MULT = np.uint64(0x9E3779B97F4A7C15)
 
@@ -145,24 +144,20 @@ def fit_toxicity(labelled: DataFrame, fit_rows: int = FIT_ROWS, features: int =
 
 def join_labels(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """docs(doc_id, text) with toxic; an id that has both labels counts as toxic, null labels and ids are left out."""
-    own = labels.where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max(F.least(F.greatest(F.col("toxic").cast("int"), F.lit(0)), F.lit(1))).alias("toxic"))
+    own = pick(labels, doc_id="doc_id", toxic="toxic").where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max(F.least(F.greatest(F.col("toxic").cast("int"), F.lit(0)), F.lit(1))).alias("toxic"))
     own, seen = cut_observed(own, rows=F.count(F.lit(1)))
-    return docs.select("doc_id", "text").join(F.broadcast(own) if seen["rows"] <= BROADCAST_ROWS else own, "doc_id")
+    return pick(docs, doc_id="doc_id", text="text").join(if_small(seen["rows"])(own), "doc_id")
 
 
 def score_toxicity(docs: DataFrame, model: ToxicModel, text_col: str = "text") -> DataFrame:
     """docs plus score (0 to 1) and predicted (1 from 0.5 up), replacing columns of these names; a null text is empty."""
     told = docs.sparkSession.sparkContext.broadcast(model)
-    rest = [c for c in docs.columns if c not in ("score", "predicted")]
-    at = rest.index(text_col)
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(rest).schema.fields) + ", score double, predicted int"
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            score = np.array([told.value.score(batch.column(at)[i].as_py()) for i in range(batch.num_rows)])
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score, pa.float64()), pa.array((score >= 0.5).astype(np.int32))], names=[*rest, "score", "predicted"])
+    def fill(texts: pa.Array) -> list[pa.Array]:
+        score = np.array([told.value.score(texts[i].as_py()) for i in range(len(texts))])
+        return [pa.array(score, pa.float64()), pa.array((score >= 0.5).astype(np.int32))]
 
-    return docs.select(rest).mapInArrow(run, schema)
+    return with_columns_of(docs, text_col, [("score", DoubleType()), ("predicted", IntegerType())], fill)
 
 
 def held_out(id_col: str = "doc_id"):

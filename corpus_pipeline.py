@@ -12,8 +12,9 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ccengine.llm.decontaminate import drop_contaminated, if_small, row_key
-from ccengine.llm.langid import label_languages
+from ccengine.llm.common import if_small, pick
+from ccengine.llm.decontaminate import drop_contaminated, row_key
+from ccengine.llm.langid import fit_languages, held_out, label_with
 from ccengine.llm.line_dedup import drop_shared_lines
 from ccengine.llm.mixing import mix_sources
 from ccengine.llm.ngram_join import similarity_components
@@ -22,15 +23,27 @@ from ccengine.plans.checkpoints import cut, cut_observed, ensure_folder
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
+def _own(docs: DataFrame) -> DataFrame:
+    """The columns of documents; others go, also if they are called alike but for case."""
+    return pick(docs, **{name: name for name in COLUMNS})
+
+
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in which no language can be told (no text, or no letter in it) go; lang becomes the predicted one."""
-    known = label_languages(docs)
+    """Documents in which no language can be told (no text, or no letter in it) go; lang becomes the predicted one.
+
+    Without any labelled document nothing can be learned: all stay as they are.
+    """
+    own = _own(docs)
+    model = fit_languages(own.where(~held_out()))
+    if not model.languages:
+        return own
+    known = label_with(own, model)
     return known.where(F.col("lang_pred") != "und").withColumn("lang", F.col("lang_pred")).select(COLUMNS)
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines that ten documents share go. A document that consisted of such lines stays, with an empty text."""
-    return drop_shared_lines(docs).withColumn("n_chars", F.char_length("text").cast("long")).select(COLUMNS)
+    return drop_shared_lines(_own(docs)).withColumn("n_chars", F.char_length("text").cast("long")).select(COLUMNS)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -41,7 +54,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     or stay by their own text, and one row of each group stays, a row without an
     id only if none of the group has one. Rows without words are all kept.
     """
-    keyed = docs.withColumn("row", row_key("doc_id", "text")[0])
+    keyed = _own(docs).withColumn("row", row_key("doc_id", "text")[0])
     classes = cut(similarity_components(keyed.select("row", "text"), width=5, numerator=4, denominator=5, id_col="row").where("n_links > 0").select(F.col("doc_id").alias("row"), "component_id"))
     once = classes.groupBy("row").agg(F.count(F.lit(1)).alias("n"), F.first("component_id").alias("group"))
     told = keyed.select("row", "doc_id").distinct().join(once, "row")
@@ -58,12 +71,12 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold four fifths of a benchmark item's five-word shingles go, each row by its own text, whatever its id."""
-    return drop_contaminated(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet")).select(COLUMNS)
+    return drop_contaminated(_own(docs), spark.read.parquet(f"{sf_dir}/benchmark.parquet")).select(COLUMNS)
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The mixed blocks: shard, slot, source, block, epoch, doc_ids, doc_words, n_words, text."""
-    return mix_sources(docs).blocks
+    return mix_sources(_own(docs)).blocks
 
 
 STAGES = [
