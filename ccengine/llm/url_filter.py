@@ -130,16 +130,18 @@ def _smooth(good, bad, toward, strength: float):
 def merged(nodes: DataFrame, z: float, least: int) -> DataFrame:
     """nodes(domain, shape, template, good, bad, ...) with g and b: the counts of all branches of the shape for those that are alike.
 
-    Branches with at least `least` labels are pooled; one whose share of good
-    labels lies within z standard errors of the pooled share is like the others.
-    All others keep their own counts.
+    Branches with at least `least` labels are pooled by their share of good
+    labels, to the nearest quarter; one whose share lies within z standard
+    errors of its pool's is like the others there. All others keep their own.
     """
     known = F.col("good") + F.col("bad")
-    pool, seen = cut_observed(nodes.where(known >= least).groupBy("domain", "shape").agg(F.sum("good").alias("pg"), F.sum("bad").alias("pb")), rows=F.count(F.lit(1)))
-    both = met(nodes, pool, ["domain", "shape"], seen["rows"], ["template"], "left")
+    near = F.when(known >= least, F.floor((F.col("good") * 8 + known) / (known * 2)))
+    classed = nodes.withColumn("near", near)
+    pool, seen = cut_observed(classed.where("near is not null").groupBy("domain", "shape", "near").agg(F.sum("good").alias("pg"), F.sum("bad").alias("pb")), rows=F.count(F.lit(1)))
+    both = met(classed, pool, ["domain", "shape", "near"], seen["rows"], ["template"], "left")
     p = F.col("pg") / (F.col("pg") + F.col("pb"))
-    alike = F.coalesce((known >= least) & (F.abs(F.col("good") / known - p) <= z * F.sqrt(p * (1 - p) / known) + 1e-12), F.lit(False))
-    return both.withColumns({"g": F.when(alike, F.col("pg")).otherwise(F.col("good")), "b": F.when(alike, F.col("pb")).otherwise(F.col("bad"))}).drop("pg", "pb")
+    alike = F.coalesce(F.abs(F.col("good") / known - p) <= z * F.sqrt(p * (1 - p) / known) + 1e-12, F.lit(False))
+    return both.withColumns({"g": F.when(alike, F.col("pg")).otherwise(F.col("good")), "b": F.when(alike, F.col("pb")).otherwise(F.col("bad"))}).drop("pg", "pb", "near")
 
 
 def template_purity(labelled: DataFrame, prior: float = 0.5, strength: float = 2.0, z: float = 1.96, least: int = 5, **tree) -> DataFrame:

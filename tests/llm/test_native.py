@@ -177,33 +177,35 @@ def test_templates(spark):
     rows = [("h", f"/tag/word{'abcdefghij'[i % 10]}{'xyzuvw'[i // 10]}/list", 1) for i in range(60)] + [("h", "/item/12345", 4), ("h", "/item/77.html", 2), ("h", "/a/2024-01-02/deadbeef01", 1), ("h", "", 1), ("h", "/" + "/".join("abcdefghi"), 1)]
     got = {r.path: (r.template, r.shape) for r in templates(spark.createDataFrame(rows, "host string, path string, n bigint")).collect()}
     assert got["/tag/wordax/list"] == ("/tag/*/list", "/+/*/+") and got["/item/12345"][0] == "/item/{num}" and got["/item/77.html"][0] == "/item/{num}.html"
-    assert got["/a/2024-01-02/deadbeef01"][0] == "/a/{date}/{hex}" and got["/a/b/c/d/e/f/g/h/i"][0].endswith("/f/**") and len(got) == 65
+    assert got["/a/2024-01-02/deadbeef01"][0] == "/a/{date}/{hex}" and got["/a/b/c/d/e/f/g/h/i"][0] == "/a/b/c/d/e/f/g/h/i" and len(got) == 65
+    cut = {r.path: r.template for r in templates(spark.createDataFrame(rows, "host string, path string, n bigint"), depth=6).collect()}
+    assert cut["/a/b/c/d/e/f/g/h/i"] == "/a/b/c/d/e/f/**" and cut["/item/12345"] == "/item/{num}"
 
 
 def test_alike_branches_are_merged(spark):
-    rows = [("h", "/x/1", 40, 2, 38), ("h", "/y/1", 9, 1, 8), ("h", "/z/1", 40, 39, 1), ("h", "/q/1", 3, 0, 0)]
+    rows = [("h", "/x/1", 40, 3, 37), ("h", "/y/1", 9, 1, 8), ("h", "/z/1", 40, 39, 1), ("h", "/q/1", 3, 0, 0)]
     got = {r.path: r.purity for r in template_purity(spark.createDataFrame(rows, "host string, path string, n bigint, good bigint, bad bigint")).collect()}
-    assert got["/q/1"] == 0.5 and got["/z/1"] > 0.9 and got["/x/1"] < 0.3
+    assert got["/x/1"] == pytest.approx(got["/y/1"]) and got["/z/1"] > 0.9 and got["/x/1"] < 0.3
+    # Without a label of its own, a template goes by its shape.
+    assert got["/q/1"] == pytest.approx((43 + 2 * (43 + 1) / (89 + 2)) / (89 + 2))
 
 
-def test_bad_hosts_are_rejected_and_others_kept(spark):
-    given = [f"http://casino-win.org/p/{i}" for i in range(6)] + [f"http://good.org/p/{i}" for i in range(6)] + ["http://good.org/p/1"]
-    got = [r.verdict for r in filter_urls(urls(spark, given)).orderBy("page_id").collect()]
-    assert got == ["block"] * 6 + ["allow"] * 7
+def test_labels_reject_templates_where_they_are_and_below(spark):
+    given = [f"http://www.win.org/p/{i}" for i in range(6)] + [f"http://good.org/p/{i}" for i in range(6)] + ["http://good.org/p/1"]
+    labels = spark.createDataFrame([(f"https://win.org/p/{i}", 0) for i in range(9)] + [(f"http://good.org/p/{i}", 1) for i in range(5)], "url string, good int")
+    seen = given + [f"https://win.org/p/{i}" for i in range(9)]
+    got = [r.verdict for r in filter_urls(urls(spark, seen), labels=labels).orderBy("page_id").collect()]
+    assert got == ["block"] * 6 + ["allow"] * 7 + ["block"] * 9
     df = filter_urls(urls(spark, []))
     no_python(df)
     assert df.count() == 0
-    with pytest.raises(ValueError):
-        filter_urls(urls(spark, given), rules=tuple(Rule(f"h{i}", "/", "block") for i in range(10_001)))
-
-
-def test_rare_templates_of_bad_hosts_are_rejected(spark):
-    """Templates seen once go with their host, whatever a rule says of another path there; where no label speaks, none is rejected."""
-    bad = ["http://spam.org/en/1", "http://spam.org/en/2", "http://spam.org/es/3", "http://spam.org/en/4/", "http://spam.org/it/5.html", "http://spam.org/x/y/z", "http://pills.de/once"]
-    ruled = [f"http://spam.org/fr/{i}" for i in range(40)] + [f"http://good.example.com/de/{i}" for i in range(40)]
-    free = ["http://good.example.com/en/1", "http://good.example.com/es/2/"]
-    got = {r.page_id: r.verdict for r in filter_urls(urls(spark, bad + ruled + free)).collect()}
-    assert [got[i] for i in range(len(got))] == ["block"] * 7 + ["allow"] * 40 + ["block"] * 40 + ["allow"] * 2
-    rows = [("h", f"/{x}/1", 1, 0, 1) for x in "abcdef"] + [("k", "/a/1", 9, 8, 1), ("k", "/b/1", 1, 1, 0)]
-    made = spark.createDataFrame(rows, "host string, path string, n bigint, good bigint, bad bigint")
-    assert all((r.purity < 0.1) == (r.host == "h") and (r.purity > 0.8) == (r.host == "k") for r in template_purity(made).collect())
+    many = tuple(Rule(f"h{i}.org", "/", "block") for i in range(10_001))
+    assert [r.rule for r in filter_urls(urls(spark, ["http://x.h10000.org/a", "http://h.org"]), rules=many).orderBy("page_id").collect()] == ["h10000.org/", None]
+
+
+def test_rare_templates_go_with_the_domains_above(spark):
+    """A template seen once goes with the same template on the domains above; where no label speaks of it, with its shape."""
+    ruled = [f"http://a{i}.example.net/de/{i}" for i in range(40)] + [f"http://good{i}.org/fr/{i}" for i in range(40)]
+    free = ["http://new.org/de/1", "http://new.com/fr/1", "http://new.com/it/7", "http://new.com/some/other/place"]
+    got = {r.page_id: r.verdict for r in filter_urls(urls(spark, ruled + free)).collect()}
+    assert [got[i] for i in range(len(got))] == ["block"] * 40 + ["allow"] * 40 + ["block", "allow", "allow", "allow"]

@@ -73,12 +73,12 @@ def judged(urls, rules, fanout=32, support=4.0, strength=2.0, least=5, z=1.96, r
     pool = {}
     for (domain, _, shape), (g, b) in nodes.items():
         if g + b >= least:
-            p = pool.setdefault((domain, shape), [0, 0])
+            p = pool.setdefault((domain, shape, (8 * g + g + b) // (2 * (g + b))), [0, 0])
             p[0] += g
             p[1] += b
     counts = {}
     for (domain, template, shape), (g, b) in nodes.items():
-        pg, pb = pool.get((domain, shape), (0, 0))
+        pg, pb = pool.get((domain, shape, (8 * g + g + b) // (2 * (g + b))), (0, 0))
         if g + b >= least and abs(g / (g + b) - pg / (pg + pb)) <= z * (pg * pb / (pg + pb) ** 2 / (g + b)) ** 0.5 + 1e-12:
             g, b = pg, pb
         counts[domain, template] = g, b
