@@ -8,14 +8,17 @@
    as many as miss a pair at the threshold with a probability of MAX_MISS at
    most. Sets that share a
    signature fall into one cluster (by union-find on a star of each signature).
-3. Within a cluster, index lists by token are kept in blocks by position. A
-   probe skips the blocks whose sizes or positions rule out the overlap that is
-   needed. A set that differs little from one answered before takes over its
-   overlaps and only corrects them by the lists of the tokens that differ.
+3. Within a cluster, index lists by token are kept in blocks by position. A set
+   that is probed walks the lists of its rarest tokens only, and skips the blocks
+   whose sizes or positions rule out the overlap that is needed, with room for
+   the sets that differ from it in few tokens. Such sets then take over its
+   answers and overlaps, and only correct them by the lists of the tokens that
+   differ.
 4. The links are given as a forest per cell, and the number of links of each set.
 
-Large clusters are cut into blocks and compared block by block, so that no task
-holds a whole group; a cell returns no more links than it has sets.
+Clusters are cut into blocks and compared block by block, so that no task holds
+a whole group and a large one is shared by many; a cell returns no more links
+than it has sets. Texts are hashed once; what is dealt to cells are sets.
 """
 
 from __future__ import annotations
@@ -35,8 +38,8 @@ from ccengine.operators.components import connected_components
 from ccengine.plans.checkpoints import cut
 
 ENTRIES = 1 << 17
-#: A block of a cluster holds about so many shingles or sets at most.
-BLOCK_TOKENS, BLOCK_SETS = 1_500_000, 2048
+#: A block of a cluster holds about so many shingles or sets at most; clusters of more than SPLIT_SETS are cut in up to SPLIT_BLOCKS to share the work.
+BLOCK_TOKENS, BLOCK_SETS, SPLIT_SETS, SPLIT_BLOCKS = 1_500_000, 2048, 96, 8
 #: Least mean size of a segment; how often bands of minima may miss a pair at the threshold; minima of all bands that are taken, if that allows it.
 SEGMENT_TOKENS, MAX_MISS, MINIMA = 8, 4e-9, 384
 
@@ -113,11 +116,11 @@ def minhash_signatures(tokens: np.ndarray, bands: int, rows: int) -> np.ndarray:
     return out.view(np.int64)
 
 
-def signatures_for(num: int, den: int):
+def signatures_for(num: int, den: int, exact: bool = False):
     """Segments where they hold SEGMENT_TOKENS tokens at least; at lower thresholds they would be so short that
-    common passages alone tie unlike documents together, and bands of minima take their place.
+    common passages alone tie unlike documents together, and bands of minima take their place, unless exact is asked for.
     """
-    if den + num >= 2 * SEGMENT_TOKENS * (den - num):
+    if exact or den + num >= 2 * SEGMENT_TOKENS * (den - num):
         return lambda t: signatures(t, num, den)
     bands, rows = band_plan(num, den)
     return lambda t: minhash_signatures(t, bands, rows)
@@ -138,7 +141,7 @@ def _sets(docs: DataFrame, width: int) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id bigint, n bigint, f1 bigint, f2 bigint")
 
 
-def _entries(docs: DataFrame, width: int, num: int, den: int) -> DataFrame:
+def _entries(docs: DataFrame, width: int, num: int, den: int, exact: bool) -> DataFrame:
     """(sig, f1): the signatures of all sets, thinned within each task.
 
     Of the sets that share a signature in one batch only the least goes on under
@@ -155,7 +158,7 @@ def _entries(docs: DataFrame, width: int, num: int, den: int) -> DataFrame:
         pair = mix(ties[:, 0].view(np.uint64) * np.uint64(3) ^ mix(ties[:, 1].copy().view(np.uint64))).view(np.int64) if len(ties) else np.empty(0, np.int64)
         return pa.RecordBatch.from_arrays([pa.array(np.concatenate((sig[head], pair, pair))), pa.array(np.concatenate((f1[head], ties[:, 0], ties[:, 1])))], names=["sig", "f1"])
 
-    sign = signatures_for(num, den)
+    sign = signatures_for(num, den, exact)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sigs, ids, held = [], [], 0
@@ -200,12 +203,18 @@ def _stars(entries: DataFrame) -> DataFrame:
     return dealt.mapInArrow(run, "a bigint, b bigint")
 
 
+def _ranges(start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """The numbers of all half-open ranges, one after the other."""
+    size = end - start
+    return np.arange(size.sum()) + np.repeat(start - np.concatenate(([0], np.cumsum(size)[:-1])), size) if size.size else np.empty(0, np.int64)
+
+
 class Cell:
     """Sets of one cell with their index lists; side tells which of two blocks a set is from, or nothing."""
 
     POSITION_BLOCK = 32
 
-    def __init__(self, sets: list[np.ndarray], sides: np.ndarray, num: int, den: int):
+    def __init__(self, sets: list[np.ndarray], sides: np.ndarray | None, num: int, den: int):
         self.n = np.array([s.size for s in sets])
         self.sides, self.num, self.den = sides, num, den
         flat = np.concatenate(sets)
@@ -215,65 +224,88 @@ class Cell:
         rank[np.lexsort((ids, count))] = np.arange(ids.size)  # rare tokens first
         token = rank[inverse]
         order = np.lexsort((token, owner))
-        owner, token = owner[order], token[order]
-        starts = np.concatenate(([0], np.cumsum(self.n)))
-        place = np.arange(owner.size) - starts[owner]
-        self.sets = np.split(token, starts[1:-1])
-        by = np.lexsort((place, token))
-        self.list_owner, self.list_place = owner[by], place[by]
-        self.at = np.concatenate(([0], np.cumsum(np.bincount(token, minlength=ids.size))))
-
-    def need(self, n: int, m: np.ndarray) -> np.ndarray:
+        owner, self.token = owner[order], token[order]
+        self.start = np.concatenate(([0], np.cumsum(self.n)))
+        place = np.arange(owner.size) - self.start[owner]
+        by = np.lexsort((place, self.token))
+        self.list_owner, list_place = owner[by], place[by]
+        self.at = np.concatenate(([0], np.cumsum(np.bincount(self.token, minlength=ids.size))))
+        # Blocks of a list: where each begins and ends, its smallest and largest set, and the most tokens that any of its sets has left.
+        blocks = -(-np.diff(self.at) // self.POSITION_BLOCK)
+        self.first = np.concatenate(([0], np.cumsum(blocks)))
+        step = _ranges(np.zeros(blocks.size, np.int64), blocks) * self.POSITION_BLOCK
+        self.begin = np.repeat(self.at[:-1], blocks) + step
+        self.end = np.minimum(self.begin + self.POSITION_BLOCK, np.repeat(self.at[1:], blocks))
+        m = self.n[self.list_owner]
+        self.smallest, self.largest = np.minimum.reduceat(m, self.begin), np.maximum.reduceat(m, self.begin)
+        self.rest = np.maximum.reduceat(m - list_place, self.begin)
+        self.mark = np.zeros(ids.size, bool)
+
+    def set(self, r: int) -> np.ndarray:
+        return self.token[self.start[r] : self.start[r + 1]]
+
+    def need(self, n, m):
         """Least overlap of sets of n and m tokens at the threshold."""
         return -(-self.num * (n + m) // (self.num + self.den))
 
-    def can_answer(self, r: int) -> bool:
-        """Whether any list of the prefix of r has a block that isn't skipped."""
-        n = int(self.n[r])
-        least = max(1, -(-self.num * n // self.den))
-        prefix = self.sets[r][: n - least + 1]
-        for i, token in enumerate(prefix.tolist()):
-            lo, hi = self.at[token], self.at[token + 1]
-            if hi - lo < 2:
-                continue
-            step = np.arange(0, hi - lo, self.POSITION_BLOCK)
-            m, place = self.n[self.list_owner[lo:hi]], self.list_place[lo:hi]
-            smallest, largest = np.minimum.reduceat(m, step), np.maximum.reduceat(m, step)
-            rest = np.maximum.reduceat(m - place, step)
-            open_ = (largest >= least) & (smallest * self.num <= n * self.den)
-            open_ &= np.minimum(n - i, rest) >= self.need(n, np.maximum(smallest, least))
-            # The probe's own entry opens a block as well; another set must be in it.
-            if open_.any() and (self.list_owner[lo:hi][np.repeat(open_, self.POSITION_BLOCK)[: hi - lo]] != r).any():
-                return True
-        return False
-
-    def _lists(self, tokens: np.ndarray) -> np.ndarray:
-        tokens = tokens[self.at[tokens + 1] - self.at[tokens] > 1]
-        if not tokens.size:
-            return np.zeros(self.n.size, np.int64)
-        return np.bincount(np.concatenate([self.list_owner[self.at[t] : self.at[t + 1]] for t in tokens.tolist()]), minlength=self.n.size)
+    def room(self, n: int) -> int:
+        """In how many tokens a set may differ from one of n tokens that was probed, to take over its answers."""
+        return 3 + n // 16
+
+    def reach(self, r: int) -> tuple[np.ndarray, np.ndarray]:
+        """(sets, overlaps with r): all that a set which differs from r in room tokens at most, r included, can be similar to."""
+        mine, n = self.set(r), int(self.n[r])
+        room = self.room(n)
+        least_n, most_n = max(1, n - room), n + room
+        least, most = max(1, -(-self.num * least_n // self.den)), self.den * most_n // self.num
+        must = lambda m: np.maximum(self.need(least_n, m) - room, 1)
+        prefix = mine[: n - int(must(least)) + 1]
+        i = np.flatnonzero(self.at[prefix + 1] - self.at[prefix] > 1)
+        blocks = _ranges(self.first[prefix[i]], self.first[prefix[i] + 1])
+        i = np.repeat(i, self.first[prefix[i] + 1] - self.first[prefix[i]])
+        open_ = (self.largest[blocks] >= least) & (self.smallest[blocks] <= most)
+        open_ &= np.minimum(n - i, self.rest[blocks]) >= must(np.maximum(self.smallest[blocks], least))
+        blocks = blocks[open_]
+        found = np.unique(self.list_owner[_ranges(self.begin[blocks], self.end[blocks])])
+        found = found[(found != r) & (self.n[found] >= least) & (self.n[found] <= most)]
+        if not found.size:
+            return found, found
+        self.mark[mine] = True
+        hit = self.mark[self.token[_ranges(self.start[found], self.start[found + 1])]]
+        self.mark[mine] = False
+        ends = np.cumsum(self.n[found])
+        sums = np.concatenate(([0], np.cumsum(hit)))
+        overlap = sums[ends] - sums[ends - self.n[found]]
+        near = overlap >= must(self.n[found])
+        return np.append(found[near], r), np.append(overlap[near], n)
+
+    def _held(self, tokens: np.ndarray) -> np.ndarray:
+        """How many of the tokens each set has, from their lists."""
+        return np.bincount(self.list_owner[_ranges(self.at[tokens], self.at[tokens + 1])], minlength=self.n.size)
 
     def answers(self) -> Iterator[tuple[int, np.ndarray]]:
         """(r, similar sets) for each set r, r not among them."""
-        before, overlap = None, None
+        lead, found, overlap = None, None, None
         # Sets with the same common tokens come one after the other.
-        for r in sorted(range(self.n.size), key=lambda r: (self.sets[r][-1], self.sets[r][self.n[r] // 2], self.n[r])):
-            mine = self.sets[r]
-            if before is not None:
-                new, old = np.setdiff1d(mine, before, assume_unique=True), np.setdiff1d(before, mine, assume_unique=True)
-            if before is not None and new.size + old.size <= mine.size // 2:
-                overlap = overlap + self._lists(new) - self._lists(old)
-            elif self.can_answer(r):
-                overlap = self._lists(mine)
+        for r in sorted(range(self.n.size), key=lambda r: (self.token[self.start[r + 1] - 1], self.token[self.start[r] + self.n[r] // 2], self.n[r])):
+            mine, here = self.set(r), overlap
+            if lead is not None and abs(int(self.n[r] - self.n[lead])) <= self.room(int(self.n[lead])):
+                theirs = self.set(lead)
+                new, old = np.setdiff1d(mine, theirs, assume_unique=True), np.setdiff1d(theirs, mine, assume_unique=True)
+                if new.size + old.size <= self.room(theirs.size):
+                    here = overlap + (self._held(new) - self._held(old))[found] if found.size else overlap
+                else:
+                    here = None
             else:
-                yield r, np.empty(0, np.int64)
-                continue
-            before = mine
-            ok = overlap * self.den >= self.num * (self.n[r] + self.n - overlap)
-            ok[r] = False
+                here = None
+            if here is None:
+                lead = r
+                found, overlap = self.reach(r)
+                here = overlap
+            ok = (here * self.den >= self.num * (self.n[r] + self.n[found] - here)) & (found != r)
             if self.sides is not None:
-                ok &= self.sides != self.sides[r]
-            yield r, np.flatnonzero(ok)
+                ok &= self.sides[found] != self.sides[r]
+            yield r, found[ok]
 
 
 def join_cell(ids: np.ndarray, sets: list[np.ndarray], copies: np.ndarray, sides: np.ndarray | None, num: int, den: int) -> tuple[list, list]:
@@ -294,13 +326,24 @@ def join_cell(ids: np.ndarray, sets: list[np.ndarray], copies: np.ndarray, sides
     return links, degree
 
 
-def _cells(rows: DataFrame, width: int, num: int, den: int) -> DataFrame:
-    """rows(cluster, i, j, side, doc_id, copies, f1, text) in order of (cluster, i, j) -> (a, b, links)."""
+def _packed(rows: DataFrame, width: int) -> DataFrame:
+    """rows(cluster, rep, copies, f1, blocks, mine, text) with the sorted set as bytes in place of the text; rows whose text is another's go."""
+    kept = ("cluster", "rep", "copies", "blocks", "mine")
 
-    def answer(held: list) -> tuple[list, list]:
-        ids, copies, sides, sets = (list(c) for c in zip(*held))
-        split = len(set(sides)) > 1
-        return join_cell(np.array(ids), sets, np.array(copies), np.array(sides) if split else None, num, den)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            f1 = batch.column("f1").to_pylist()
+            sets = [shingle_set(x, width) for x in _texts(batch.column("text"))]
+            # A row of the same id with another text belongs to another class.
+            own = [i for i, t in enumerate(sets) if t.size and set_fingerprint(t)[0] == f1[i]]
+            part = batch.select(list(kept)).take(pa.array(own, pa.int64()))
+            yield pa.RecordBatch.from_arrays([*part.columns, pa.array([sets[i].tobytes() for i in own], pa.binary())], names=[*kept, "tokens"])
+
+    return rows.select(*kept, "f1", "text").mapInArrow(run, "cluster bigint, rep bigint, copies bigint, blocks int, mine int, tokens binary")
+
+
+def _cells(rows: DataFrame, num: int, den: int) -> DataFrame:
+    """rows(cluster, i, j, side, rep, copies, tokens) in order of (cluster, i, j, rep) -> (a, b, links)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, held, cross = None, [], False
@@ -308,29 +351,29 @@ def _cells(rows: DataFrame, width: int, num: int, den: int) -> DataFrame:
         def close() -> pa.RecordBatch | None:
             if len(held) < 2 or (cross and len({h[2] for h in held}) < 2):
                 return None
-            links, degree = answer(held)
+            ids, copies, sides, sets = (list(c) for c in zip(*held))
+            links, degree = join_cell(np.array(ids), sets, np.array(copies), np.array(sides) if cross else None, num, den)
             a, b, d = [x for x, _ in links] + [x for x, _ in degree], [y for _, y in links] + [None] * len(degree), [None] * len(links) + [y for _, y in degree]
             return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(d, pa.int64())], names=["a", "b", "links"])
 
         for batch in batches:
-            get = {name: batch.column(name).to_pylist() for name in ("cluster", "i", "j", "side", "doc_id", "copies", "f1")}
-            for at, text in enumerate(_texts(batch.column("text"))):
+            get = {name: batch.column(name).to_pylist() for name in ("cluster", "i", "j", "side", "rep", "copies", "tokens")}
+            for at, tokens in enumerate(get["tokens"]):
                 now = (get["cluster"][at], get["i"][at], get["j"][at])
                 if now != key:
                     if (done := close()) is not None:
                         yield done
                     key, held, cross = now, [], now[1] != now[2]
-                tokens = shingle_set(text, width)
-                # Repeated rows of an id stand here once; a row of that id with another text belongs to another class.
-                if set_fingerprint(tokens)[0] == get["f1"][at] and not (held and held[-1][0] == get["doc_id"][at]):
-                    held.append((get["doc_id"][at], get["copies"][at], get["side"][at], tokens))
+                # Repeated rows of an id stand here once.
+                if not (held and held[-1][0] == get["rep"][at]):
+                    held.append((get["rep"][at], get["copies"][at], get["side"][at], np.frombuffer(tokens, np.uint64)))
         if (done := close()) is not None:
             yield done
 
     return rows.mapInArrow(run, "a bigint, b bigint, links bigint")
 
 
-def similarity_components(docs: DataFrame, width: int = 3, numerator: int = 9, denominator: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def similarity_components(docs: DataFrame, width: int = 3, numerator: int = 9, denominator: int = 10, id_col: str = "doc_id", text_col: str = "text", exact: bool = False) -> DataFrame:
     """One row a row of docs: doc_id, n_shingles, component_id, n_links.
 
     A text's words are its runs of non-space characters, A-Z lower-cased; its
@@ -338,7 +381,8 @@ def similarity_components(docs: DataFrame, width: int = 3, numerator: int = 9, d
     fewer. Two documents are linked if denominator * intersection >= numerator *
     union. At thresholds of 15/17 and more every such pair is found; below, a
     pair at the threshold is missed with a probability of MAX_MISS at most, and
-    a more similar one more rarely, unless other links tie the two. component_id is the smallest doc_id that links reach; n_links counts
+    a more similar one more rarely, unless other links tie the two. exact=True
+    finds every pair at any threshold, at the price of larger clusters. component_id is the smallest doc_id that links reach; n_links counts
     the documents linked with this one.
 
     Null or blank texts have empty sets and are linked with nothing. Each row
@@ -352,19 +396,20 @@ def similarity_components(docs: DataFrame, width: int = 3, numerator: int = 9, d
     live = sets.where("n > 0 and doc_id is not null")
     classes = live.groupBy("f1", "f2", "n").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies"))
 
-    clusters = cut(connected_components(_stars(_entries(rows.where("doc_id is not null"), width, num, den))).components)
+    clusters = cut(connected_components(_stars(_entries(rows.where("doc_id is not null"), width, num, den, exact))).components)
     ids = clusters.select(F.col("vertex").alias("f1"), F.col("component").alias("cluster"))
     members = cut(classes.join(ids, "f1").select("rep", "copies", "n", "cluster", "f1", "f2"))
     weight = members.groupBy("cluster").agg(F.sum("n").alias("tokens"), F.count(F.lit(1)).alias("sets"))
-    blocks = F.greatest(F.ceil(F.col("tokens") / BLOCK_TOKENS), F.ceil(F.col("sets") / BLOCK_SETS), F.lit(1).cast("long")).cast("int")
+    shared = F.least(F.ceil(F.col("sets") / SPLIT_SETS), F.lit(SPLIT_BLOCKS).cast("long"))
+    blocks = F.greatest(F.ceil(F.col("tokens") / BLOCK_TOKENS), F.ceil(F.col("sets") / BLOCK_SETS), shared).cast("int")
     dealt = members.join(weight.where("sets > 1").select("cluster", blocks.alias("blocks")), "cluster")
     dealt = dealt.withColumn("mine", F.pmod(F.xxhash64(F.lit(5), "rep"), F.col("blocks")).cast("int"))
-    texts = rows.join(dealt.withColumnRenamed("rep", "doc_id"), "doc_id")
+    packed = _packed(rows.join(dealt.withColumn("doc_id", F.col("rep")), "doc_id"), width)
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    cells = texts.select("cluster", "doc_id", "copies", "f1", "text", "mine", other.alias("other"))
-    cells = cells.select("cluster", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), F.col("mine").alias("side"), "doc_id", "copies", "f1", "text")
-    cells = cells.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "doc_id")
-    found = cut(_cells(cells, width, num, den))
+    cells = packed.select("cluster", "rep", "copies", "tokens", "mine", other.alias("other"))
+    cells = cells.select("cluster", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), F.col("mine").alias("side"), "rep", "copies", "tokens")
+    cells = cells.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "rep")
+    found = cut(_cells(cells, num, den))
 
     linked = connected_components(found.where("b is not null").select("a", "b")).components
     degree = found.where("b is null").groupBy("a").agg(F.sum("links").alias("more"))
@@ -375,6 +420,22 @@ def similarity_components(docs: DataFrame, width: int = 3, numerator: int = 9, d
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(mine, F.coalesce("c", "doc_id")).alias("component_id"), F.when(mine, F.coalesce("k", F.lit(0).cast("long"))).otherwise(F.lit(0).cast("long")).alias("n_links"))
 
 
+OP6_SQL = r"""
+WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+g AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) >= 3 THEN list_transform(range(1, len(w) - 1), lambda i: array_to_string(w[i:i+2], ' ')) WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS s FROM w),
+n AS (SELECT doc_id, count(*) AS n FROM g GROUP BY doc_id),
+p AS (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS c FROM g AS x JOIN g AS y ON x.s = y.s AND x.doc_id <> y.doc_id GROUP BY x.doc_id, y.doc_id),
+e AS (SELECT a, b FROM p JOIN n AS na ON na.doc_id = a JOIN n AS nb ON nb.doc_id = b WHERE 100 * c >= 90 * (na.n + nb.n - c)),
+cc(id, label) USING KEY (id) AS (
+  SELECT a AS id, least(a, min(b)) AS label FROM e GROUP BY a
+  UNION
+  SELECT e.b AS id, min(c.label) AS label FROM cc AS c JOIN e ON e.a = c.id JOIN recurring.cc AS r ON r.id = e.b WHERE c.label < r.label GROUP BY e.b),
+k AS (SELECT a, count(*) AS links FROM e GROUP BY a)
+SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, CAST(coalesce(cc.label, d.doc_id) AS BIGINT) AS component_id, coalesce(k.links, 0) AS n_links
+FROM documents AS d LEFT JOIN n ON n.doc_id = d.doc_id LEFT JOIN cc ON cc.id = d.doc_id LEFT JOIN k ON k.a = d.doc_id
+"""
+
+
 def op6_ngram_join(spark, sf_dir: str) -> DataFrame:
     return similarity_components(read(spark, sf_dir, "documents"))
 

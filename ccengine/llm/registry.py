@@ -7,7 +7,7 @@ from ccengine.llm.html_text import op10_html_text
 from ccengine.llm.langid import op9_language_id
 from ccengine.llm.line_dedup import OP1_SQL, op1_line_dedup
 from ccengine.llm.mixing import op3_mixing
-from ccengine.llm.ngram_join import op6_ngram_join
+from ccengine.llm.ngram_join import OP6_SQL, op6_ngram_join
 from ccengine.llm.token_counts import op8_token_counts
 from ccengine.llm.topk import OP2_SQL, op2_topk
 from ccengine.llm.toxicity import op4_toxicity
@@ -26,4 +26,4 @@ QUERIES = {
     "op10_html_text": op10_html_text,
 }
 
-ORACLES = {"op1_line_dedup": OP1_SQL, "op2_topk": OP2_SQL, "op5_decontamination": OP5_SQL}
+ORACLES = {"op1_line_dedup": OP1_SQL, "op2_topk": OP2_SQL, "op5_decontamination": OP5_SQL, "op6_ngram_join": OP6_SQL}

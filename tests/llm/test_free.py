@@ -68,6 +68,7 @@ def join_by_hand(rows, width, num, den):
 def test_join_by_brute_force(spark, monkeypatch, width, num, den, blocks):
     if blocks:
         monkeypatch.setattr(ngram_join, "BLOCK_SETS", 9)
+        monkeypatch.setattr(ngram_join, "SPLIT_SETS", 3)
     rng = random.Random(width)
     rows, at = [], 0
     for base in range(14):
@@ -83,6 +84,44 @@ def test_join_by_brute_force(spark, monkeypatch, width, num, den, blocks):
     assert sorted(map(tuple, ngram_join.similarity_components(df, width, num, den).collect())) == join_by_hand(rows, width, num, den)
 
 
+def test_op6_agrees_with_sql(spark):
+    assert agrees(ngram_join.op6_ngram_join(spark, MIDDLE), ngram_join.OP6_SQL, MIDDLE)
+
+
+@pytest.mark.parametrize("num,den,exact", [(4, 5, False), (4, 5, True), (1, 2, True)])
+def test_no_pair_of_the_documents_is_missed(spark, num, den, exact):
+    """Recall over the given documents, by an index of all shingles."""
+    docs = spark.read.parquet(f"{MIDDLE}/documents.parquet").select("doc_id", "text")
+    sets = {r.doc_id: shingles.shingle_set(r.text, 5) for r in docs.collect()}
+    by, common = {}, Counter()
+    for i, tokens in sets.items():
+        for t in tokens.tolist():
+            by.setdefault(t, []).append(i)
+    for held in by.values():
+        common.update((a, b) for a in held for b in held if a != b)
+    degree = Counter(a for (a, b), c in common.items() if den * c >= num * (sets[a].size + sets[b].size - c))
+    got = {r.doc_id: r.n_links for r in ngram_join.similarity_components(docs, 5, num, den, exact=exact).collect()}
+    assert sum(degree.values()) > 200 and got == {i: degree[i] for i in sets}
+
+
+@pytest.mark.parametrize("num,den", [(9, 10), (4, 5), (1, 2)])
+def test_a_cell_by_all_pairs(num, den):
+    rng = np.random.default_rng(num)
+    for case in range(40):
+        sets = []
+        for _ in range(int(rng.integers(1, 6))):
+            base = np.unique(rng.integers(0, 300 if case % 2 else 1 << 40, int(rng.integers(1, 250)), dtype=np.uint64))
+            for _ in range(int(rng.integers(1, 9))):
+                keep = base[rng.random(base.size) > rng.choice([0, 0.02, 0.1, 0.4])]
+                sets.append(np.unique(np.concatenate((keep, rng.integers(0, 1 << 40, int(rng.integers(0, 12)), dtype=np.uint64)))))
+        sets = [s for s in sets if s.size]
+        sides = np.array([int(rng.integers(2)) for _ in sets]) if case % 3 == 0 else None
+        cell = ngram_join.Cell(sets, sides, num, den)
+        got = {r: sorted(found.tolist()) for r, found in cell.answers()}
+        like = lambda a, b: den * (c := np.intersect1d(a, b).size) >= num * (a.size + b.size - c)
+        assert got == {r: [k for k, b in enumerate(sets) if k != r and like(a, b) and (sides is None or sides[k] != sides[r])] for r, a in enumerate(sets)}
+
+
 def test_join_of_repeats_and_nothing(spark):
     text = " ".join(f"t{i}" for i in range(50))
     df = spark.createDataFrame([(1, text), (1, text), (2, text + " u"), (3, "other text of its own"), (None, text), (3, text)], "doc_id bigint, text string")
