@@ -142,11 +142,65 @@ def test_mix_by_brute_force(spark):
             said, at = b.text.split(" ")[at : at + n], at + n
             assert set(said) <= held[d]
     for s, target in want.items():
-        assert abs(words[s] - target) <= 16 + 0.03 * target
+        assert abs(words[s] - target) <= 1
+    taken = Counter()
+    for b in blocks:
+        for d, n in zip(b.doc_ids, b.doc_words):
+            taken[d] += n
+    told = Counter()
+    for r in got:
+        told[r.doc_id] += r.taken
+    assert +taken == +told
+    slots = Counter(b.shard for b in blocks)
+    assert len(blocks) == len({(b.shard, b.slot) for b in blocks}) and all(n == 64 for s, n in slots.items() if s != max(slots)) and all(b.slot < 64 for b in blocks)
     assert sum(words.values()) == sum(r.taken for r in got)
     assert max(Counter((b.source, b.block) for b in blocks).values()) <= 3 and len({b.shard for b in blocks}) > 1
 
 
+def test_targets_are_met_to_the_word(spark):
+    """Sources of all sizes around those of a block, at all targets: the last slots may be parts, short blocks among them."""
+    rows = [(100 * s + i, "w " * n, f"s{s:02}", None) for s, n in enumerate([1, 2, 15, 16, 17, 31, 32, 33, 47, 100, 161, 3, 250, 7]) for i in range(1 + s % 3)]
+    for weights in ((1, 2, 3), (1, 50, 7), (5, 1, 1)):
+        mix = mix_sources(docs(spark, rows), weights, block_words=16, shard_blocks=8)
+        words = Counter()
+        for b in mix.blocks.collect():
+            words[b.source] += b.n_words
+        assert all(abs(words[r.source] - r.target) <= 0.51 for r in mix.sources.collect())
+
+
+def test_counts_of_shards_are_multinomial(spark):
+    """Squared deviations of the sources' counts by shard, against what draws by the targets give."""
+    rows = [(i, "w " * 160, f"s{i % 5}", None) for i in range(1500)]
+    mix = mix_sources(docs(spark, rows), block_words=16, shard_blocks=100)
+    n = {r.source: r.n_slots for r in mix.sources.collect()}
+    total = sum(n.values())
+    counts = Counter((b.shard, b.source) for b in mix.blocks.select("shard", "source").collect())
+    shards = total // 100
+    chi = sum((counts[j, s] - 100 * k / total) ** 2 / (100 * k / total) for j in range(shards) for s, k in n.items())
+    freedom = (shards - 1) * (len(n) - 1)
+    assert abs(chi - freedom) <= 4 * (2 * freedom) ** 0.5 and shards >= 100
+
+
+OP3_SQL = r"""
+WITH d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size FROM documents),
+s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size, row_number() OVER (ORDER BY source NULLS LAST) AS r FROM d GROUP BY source),
+w AS (SELECT *, (r - 1) % 3 + 1 AS weight, 3 * source_size AS cap FROM s),
+l AS (SELECT max((t - coalesce(c, 0)) / (tw - coalesce(cw, 0))) AS level FROM (SELECT sum(source_size) OVER () AS t, sum(weight) OVER () AS tw,
+      sum(cap) OVER (ORDER BY cap / weight, r ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS c, sum(weight) OVER (ORDER BY cap / weight, r ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS cw FROM w))
+SELECT doc_id, size, source_size, least(weight * level, cap)::DOUBLE AS target FROM d JOIN w ON d.source IS NOT DISTINCT FROM w.source, l
+"""
+
+
+def test_op3_sizes_and_targets_agree_with_sql(spark):
+    from ccengine.llm.mixing import op3_mixing
+    from tests.helpers import MIDDLE
+
+    got = op3_mixing(spark, MIDDLE).withColumn("target", F.round("target", 6))
+    assert agrees(got.drop("taken"), f"SELECT * REPLACE (round(target, 6) AS target) FROM ({OP3_SQL})", MIDDLE)
+    sums = op3_mixing(spark, MIDDLE).groupBy("source_size", "target").agg(F.sum("taken").alias("t"))
+    assert sums.where("abs(t - target) > 1").count() == 0
+
+
 def test_mix_of_nothing(spark):
     mix = mix_sources(docs(spark, []))
     assert mix.documents.count() == mix.blocks.count() == mix.sources.count() == 0
