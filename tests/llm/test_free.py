@@ -43,14 +43,42 @@ def test_top_k_by_brute_force(spark, monkeypatch):
     assert topk.exact_top_k(queries.limit(0), df).count() == topk.exact_top_k(queries, df.limit(0)).count() == 0
 
 
-def test_lists_stop_early_and_large_values_are_exact():
+def test_lists_stop_early_and_large_values_are_exact(monkeypatch):
     rng = np.random.default_rng(0)
-    v = rng.integers(-9, 9, (5000, 3))
+    v = rng.integers(-9, 9, (5000, 3)).astype(float)
     v[17] = (500, 500, 500)
     lists = topk.Lists(np.arange(5000), v)
-    assert lists.top(-1, np.array([1, 1, 1]), 1) == [(1500, 17)]
-    big = topk.Lists(np.array([1, 2]), np.array([[1 << 61], [3]], dtype=object))
-    assert big.top(-1, np.array([7], dtype=object), 2) == [(topk.LONG, 1), (21, 2)]
+    met = []
+    walk = lists._met
+    monkeypatch.setattr(lists, "_met", lambda *a: met.append(walk(*a)) or met[-1])
+    assert lists.top(np.array([-1]), np.array([[1.0, 1, 1]]), 1) == [[(1500, 17)]]
+    assert met and max(m.size for m in met) < 100
+    big = topk.Lists(np.array([1, 2]), np.array([[2.0**61], [3.0]]))
+    assert big.top(np.array([9]), np.array([[7.0]]), 2) == [[(topk.LONG, 1), (21, 2)]]
+
+
+@pytest.mark.parametrize("dims,spread", [(2, 3), (3, 1000), (8, 40), (1, 2)])
+def test_lists_by_all_scores(dims, spread):
+    rng = np.random.default_rng(dims)
+    v, q = (rng.integers(-spread, spread + 1, (n, dims)).astype(float) for n in (700, 60))
+    v[::50] *= 20
+    ids = rng.permutation(900)[:700] // 2
+    lists = topk.Lists(ids, v)
+    own = rng.integers(0, 450, 60)
+    for o, x, got in zip(own.tolist(), q, lists.top(own, q, 5)):
+        assert got == [(s, i) for s, i, _ in sorted(((int(v[at] @ x), int(i), at) for at, i in enumerate(ids) if i != o), key=lambda t: (-t[0], t[1]))[:5]]
+
+
+def test_components_of_any_size_are_exact(spark):
+    rows = [(1, [1e20, 1.0]), (2, [3e38, -1.0]), (50, [1e-30, 1.0]), (3, [1e20, 2.0]), (4, [-1e20, 0.5]), (5, [1.5e308, 1.0]), (5, [1.5e308, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    got = [tuple(r) for r in topk.exact_top_k(df.where("vec_id = 50"), df).orderBy("rank").collect()]
+    assert got == [(50, 1, 3, 512 * 256), (50, 2, 1, 256 * 256), (50, 3, 5, 256 * 256), (50, 4, 4, 128 * 256), (50, 5, 2, -256 * 256)]
+    got = [tuple(r) for r in topk.exact_top_k(df.where("vec_id = 4"), df).orderBy("rank").collect()]
+    whole = lambda x: int(x) * 256 if abs(x) > 1e18 else int(np.floor(256 * x))
+    exact = {i: sum(whole(a) * whole(b) for a, b in zip(rows[4][1], x)) for i, x in rows if i != 4}
+    want = sorted(exact.items(), key=lambda t: (-max(-topk.LONG - 1, min(topk.LONG, t[1])), t[0]))
+    assert [(r[2], r[3]) for r in got] == [(i, max(-topk.LONG - 1, min(topk.LONG, s))) for i, s in want]
 
 
 def join_by_hand(rows, width, num, den):
