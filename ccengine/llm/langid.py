@@ -25,7 +25,8 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StringType
 
-from ccengine.llm.common import pick, read, with_columns_of
+from ccengine.llm.common import met, pick, read, with_columns_of
+from ccengine.plans.checkpoints import cut_observed
 
 #: Bounds of the sample that a model is fitted on: rows for each language, and bytes of a row.
 FIT_ROWS, FIT_BYTES = 400, 32_768
@@ -133,11 +134,15 @@ def fit_languages(labelled: DataFrame, order: int = 3, fit_rows: int = FIT_ROWS,
     """
     rows = pick(labelled, doc_id=id_col, text=text_col, lang=lang_col)
     rows = rows.where(F.col("text").isNotNull() & F.col("lang").isNotNull())
-    keyed = rows.withColumn("key", F.xxhash64(F.lit(9), "doc_id", F.octet_length("text"))).withColumn("long", F.octet_length("text") > fit_bytes)
-    first = Window.partitionBy("lang").orderBy("long", "key", "doc_id")
-    # Only hashes are ranked; each partition passes on its own first rows.
-    chosen = keyed.select("lang", "long", "key", "doc_id").withColumn("k", F.row_number().over(first)).where(F.col("k") <= fit_rows)
-    sample = keyed.join(F.broadcast(chosen.select("lang", "key").distinct()), ["lang", "key"], "left_semi").select("lang", F.substring("text", 1, fit_bytes).alias("text"))
+    key = F.call_function("shiftrightunsigned", F.xxhash64(F.lit(9), "doc_id", F.octet_length("text")), F.lit(2))
+    keyed = rows.select("lang", (F.octet_length("text") > fit_bytes).alias("long"), key.alias("key"), "doc_id", F.substring("text", 1, fit_bytes).alias("text"))
+    # Each language's rows are thinned by their hash where they are, to about a fifth more than are needed; only what is left is ranked.
+    sizes, seen = cut_observed(keyed.groupBy("lang").agg(F.count(F.when(~F.col("long"), 1)).alias("short_rows"), F.count(F.when(F.col("long"), 1)).alias("long_rows")), rows=F.count(F.lit(1)))
+    wanted = F.when(F.col("long"), F.greatest(F.lit(fit_rows) - F.col("short_rows"), F.lit(0))).otherwise(F.lit(fit_rows))
+    share = (wanted * 1.2 + F.when(wanted > 0, 60).otherwise(0)) / F.when(F.col("long"), F.col("long_rows")).otherwise(F.col("short_rows"))
+    drawn = met(keyed, sizes, ["lang"], seen["rows"], ["doc_id"]).where(F.col("key") / F.lit(float(1 << 62)) < share)
+    first = Window.partitionBy("lang").orderBy("long", "key", "doc_id", F.xxhash64("text"))
+    sample = drawn.withColumn("k", F.row_number().over(first)).where(F.col("k") <= fit_rows).select("lang", "text")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
