@@ -287,6 +287,55 @@ def test_toxic_words_are_found_and_clean_texts_left_alone(spark):
     assert scored[1] == scored[2] and scored[3] > scored[1]
 
 
+def toxicity_by_hand(rows, texts, bits, sizes, alpha=1.0, penalty=1.0):
+    """Scores by sets of buckets, counts in dictionaries, and Newton steps to the end."""
+    mask = (1 << 64) - 1
+
+    def grams(text):
+        out, whole = set(), f" {(text or '').lower()} "
+        for n in sizes:
+            for at in range(len(whole) - n + 1):
+                h = n
+                for c in whole[at : at + n]:
+                    h = ((h ^ ord(c)) * 0x9E3779B97F4A7C15) & mask
+                    h ^= h >> 29
+                out.add(((h * 0x9E3779B97F4A7C15) & mask) >> (64 - bits))
+        return out
+
+    sets = [(grams(t), y) for t, y in rows]
+    n = [Counter(), Counter()]
+    for held, y in sets:
+        n[y].update(held)
+    total = [sum(c.values()) + alpha * (1 << bits) for c in n]
+    used = sorted(set(n[0]) | set(n[1]))
+    ratio = {k: np.log((n[1][k] + alpha) / total[1]) - np.log((n[0][k] + alpha) / total[0]) for k in used}
+    x = np.array([[ratio[k] * (k in held) for k in used] + [1.0] for held, _ in sets])
+    y, w, ridge = np.array([y for _, y in sets], float), np.zeros(len(used) + 1), np.diag([penalty] * len(used) + [0.0])
+    for _ in range(60):
+        p = 1 / (1 + np.exp(-x @ w))
+        w -= np.linalg.solve(x.T @ (x * (p * (1 - p))[:, None]) + ridge, x.T @ (p - y) + ridge @ w)
+    weight = dict(zip(used, w))
+    return [1 / (1 + np.exp(-(w[-1] + sum(weight[k] * ratio[k] for k in grams(t) if k in weight)))) for t in texts]
+
+
+def test_toxicity_by_hand(spark):
+    rng = random.Random(6)
+    words = ["table", "green", "Walk", "été", "stone", "idiot", "scum"]
+    rows = [(i, " ".join(rng.choice(words[:5]) for _ in range(4)) + (" " + words[5 + i % 2] if i % 3 == 0 else ""), int(i % 3 == 0 or i % 17 == 0)) for i in range(60)]
+    texts = [None, "", "green idiot", "table stone", "nothing known", "SCUM été"]
+    model = toxicity.fit_toxicity(spark.createDataFrame(rows, "doc_id bigint, text string, toxic int"), features=None, least_rows=1, least_errors=0.0, bits=9)
+    assert [model.score(t) for t in texts] == pytest.approx(toxicity_by_hand([(t, y) for _, t, y in rows], texts, 9, toxicity.SIZES), abs=0.02)
+
+
+def test_the_sample_of_the_fit_is_bounded(spark):
+    rows = [(i, "word " * (i % 50) + ("bad" if i % 4 == 0 else "good"), int(i % 4 == 0)) for i in range(900)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, toxic int")
+    small = toxicity.fit_toxicity(df, fit_rows=100)
+    again = toxicity.fit_toxicity(df.repartition(7), fit_rows=100, fit_grams=10**9)
+    assert (small.weight == again.weight).all() and small.score("bad") > 0.5 > small.score("good")
+    assert toxicity.fit_toxicity(df, fit_grams=2000).score("bad") != small.score("bad")
+
+
 def test_toxicity_without_labels(spark):
     docs = spark.createDataFrame([(1, "a"), (2, None)], "doc_id bigint, text string")
     for labels, want in (([], 0.5), ([(1, None), (None, 1)], 0.5), ([(1, 1), (1, 0)], 2 / 3)):
