@@ -118,7 +118,7 @@ def mix_sources(docs: DataFrame, weights: tuple[int, ...] = (1, 2, 3), max_epoch
     key, nil, tasks = ["s", "r1", "r2"], F.lit(0).cast("long"), int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     light = rows.select(*key, "doc_id", word_count(F.col("text")).alias("size")).groupBy(*key, "doc_id", "size").agg(F.count(F.lit(1)).alias("copies"))
     light, seen = cut_observed(light, rows=F.count(F.lit(1)), copies=F.coalesce(F.max("copies"), F.lit(0)))
-    bits = min(30, max(4, (seen["rows"] // bucket_rows).bit_length()))
+    bits = min(30, max(8, (seen["rows"] // bucket_rows).bit_length()))
     light = light.withColumn("bucket", F.call_function("shiftrightunsigned", "r1", F.lit(64 - bits)).cast("int"))
     named = F.when(~F.col("s.none"), F.col("s.name"))
 
