@@ -116,7 +116,7 @@ def owner_step(pid: int, state, inbox, opt: Options) -> tuple[dict, dict, dict]:
     ms = [int(1000 * (b - a)) for a, b in zip(clock, clock[1:])]
     counters = {
         "sent": int(to.size), "received": int(inbox["u"].size), "changed": int((changed & spans).sum()), "moved": int((before[keep] != up).sum()),
-        "outer_edges": int((inbox["xu"] != pid).sum() + (state["xv"] != pid).sum()), "inner_rows": int(inner.sum()),
+        "outer_edges": int((inbox["xu"] != pid).sum() + ((state["xv"] != pid) & (state["v"] != state["p"])).sum()), "inner_rows": int(inner.sum()),
         "children": int(np.bincount(tree.parent[moved], minlength=1).max()) if moved.any() else 0,
         "began_ms": int(began * 1000), "busy_ms": sum(ms), "find_ms": ms[0], "balance_ms": ms[1], "pick_ms": ms[2], "peak_bytes": int(arrays),
     }

@@ -245,7 +245,10 @@ def connected_components(edges: DataFrame, vertices: DataFrame | None = None, co
                 store.keep(number, rho, conf, out, seen)
                 if before is not None:
                     forget(before)
-        labels = compress(archive, out, rho)
+        if rho == 1 and looked_up is not None:  # one owner's local roots are the roots
+            labels = archive.select(F.col("v").alias("vertex"), F.col("a").alias("component"))
+        else:
+            labels = compress(archive, out, rho)
     if store:
         metrics = [store.counters()]
     counted = metrics[0]

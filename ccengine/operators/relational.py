@@ -85,9 +85,7 @@ def _rank_in_nation(spark, d) -> DataFrame:
 
 
 def _coverage(spark, d, graph: str = "copurchase_45") -> DataFrame:
-    size = views.component_sizes(components_of(graph, spark, d))
-    by = Window.orderBy(F.col("size").desc(), "component")
-    return size.select("component", F.row_number().over(by).alias("rank"), F.sum("size").over(by.rowsBetween(Window.unboundedPreceding, 0)).alias("covered"))
+    return views.coverage_curve(components_of(graph, spark, d))
 
 
 def _quantiles(spark, d) -> DataFrame:

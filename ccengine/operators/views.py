@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ccengine.plans.checkpoints import cut
+
 
 def component_sizes(components: DataFrame) -> DataFrame:
     return components.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
@@ -25,6 +27,21 @@ def largest_components(components: DataFrame, k: int) -> DataFrame:
     return top.withColumn("rank", F.row_number().over(Window.orderBy(F.col("size").desc(), "component")))
 
 
+def coverage_curve(components: DataFrame) -> DataFrame:
+    """component, rank, covered: components from the largest, ties to the smaller label, with the vertices that all up to there hold.
+
+    Ranges of sizes are counted on their own and offset by those before; a row a
+    range is all that meets in a task.
+    """
+    cut_ = cut(component_sizes(components).repartitionByRange(F.col("size").desc(), "component").withColumn("part", F.spark_partition_id()))
+    inside = Window.partitionBy("part").orderBy(F.col("size").desc(), "component")
+    local = cut_.select("component", "part", F.row_number().over(inside).alias("at"), F.sum("size").over(inside.rowsBetween(Window.unboundedPreceding, 0)).alias("so_far"))
+    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    nil = F.lit(0).cast("long")
+    base = cut_.groupBy("part").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("held")).select("part", F.coalesce(F.sum("n").over(before), nil).alias("n"), F.coalesce(F.sum("held").over(before), nil).alias("held"))
+    return local.join(F.broadcast(base), "part").select("component", (F.col("n") + F.col("at")).cast("int").alias("rank"), (F.col("held") + F.col("so_far")).alias("covered"))
+
+
 def same_component(components: DataFrame, pairs: DataFrame) -> DataFrame:
     """pairs(a, b) with connected; false if an end isn't a vertex."""
     left = components.select(F.col("vertex").alias("a"), F.col("component").alias("ca"))

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ccengine.plans.checkpoints import delete_folder, folder_names
+from ccengine.sources.tables import write_state
 
 #: Rows of a round that aren't kept with it: the archive has a folder of its own.
 _COUNTER, _ARCHIVE = 3, 4
@@ -24,7 +25,7 @@ class RoundStore:
         self.spark, self.path = spark, path.rstrip("/")
 
     def archive(self, rows: DataFrame) -> None:
-        rows.write.mode("overwrite").parquet(f"{self.path}/archive")
+        write_state(rows, f"{self.path}/archive")
 
     def keep(self, number: int, rho: int, conf, out: DataFrame, seen: dict) -> None:
         out.where(F.col("kind") != _ARCHIVE).write.mode("overwrite").parquet(f"{self.path}/round-{number}")
@@ -48,7 +49,7 @@ class RoundStore:
         told = json.loads(self.spark.read.text(f"{self.path}/manifest/{number}").first()[0])
         if told["conf"] != self._name(conf):
             raise ValueError("the store holds rounds of other settings")
-        return number, told["rho"], self.spark.read.parquet(f"{self.path}/archive"), self.spark.read.parquet(f"{self.path}/round-{number}"), told["seen"]
+        return number, told["rho"], self.spark.read.schema("v bigint, a bigint, pid int").parquet(f"{self.path}/archive").select("pid", "v", "a"), self.spark.read.parquet(f"{self.path}/round-{number}"), told["seen"]
 
     def counters(self) -> DataFrame:
         """A row for each owner and round, of all rounds so far."""

@@ -16,7 +16,7 @@ from ccengine.operators.baselines import BASELINES
 from ccengine.operators.components import connected_components
 from ccengine.plans.conf import VARIANTS, CCConf
 from ccengine.sources.builders import GRAPHS, closure_sql
-from ccengine.sources.rmat import rmat
+from ccengine.sources.rmat import rmat, rmat_sql
 from ccengine.sources.tables import read_table
 from ccengine.sql.udtf import register
 from ccengine.streaming.incremental import replay, windowed_components
@@ -101,7 +101,7 @@ def encoded_links(spark: SparkSession, d: str) -> DataFrame:
 
 def rmat_components(spark: SparkSession, d: str) -> DataFrame:
     """Sizes of the components of a synthetic graph of 2^14 possible vertices."""
-    found = connected_components(rmat(spark, 14), conf=CCConf(rho=GRAPH_RHO)).components
+    found = connected_components(rmat(spark, 14, portable=True), conf=CCConf(rho=GRAPH_RHO)).components
     return found.groupBy("component").agg(F.count(F.lit(1)).alias("size"))
 
 
@@ -133,6 +133,7 @@ ORACLES |= {
     "op_udtf_components": closure_sql(GRAPHS["bulk_discount"].sql),
     "stream_incremental": closure_sql(GRAPHS["order_customer"].sql),
     "op_windowed_components": "WITH c AS (" + closure_sql("SELECT CAST(floor(epoch(ts) / 86400) AS BIGINT) * 100000000 + user_id * 2 AS a, CAST(floor(epoch(ts) / 86400) AS BIGINT) * 100000000 + CAST(json_extract_string(props, '$.k') AS BIGINT) * 2 + 1 AS b FROM events") + ") SELECT vertex // 100000000 AS day, vertex % 100000000 AS vertex, component % 100000000 AS component FROM c",
+    "cc_rmat_14": f"SELECT component, count(*) AS size FROM ({closure_sql(rmat_sql(14))}) GROUP BY component",
     "cc_encoded_links": "WITH c AS (" + closure_sql(GRAPHS["page_link"].sql) + ") SELECT 'v' || lpad(CAST(vertex AS VARCHAR), 12, '0') AS vertex_key, 'v' || lpad(CAST(component AS VARCHAR), 12, '0') AS component_key FROM c",
 }
 for _on in relational.WHOLE_GRAPHS:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 from typing import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ccengine.functions.ids import dense_ids, typed_id
@@ -98,22 +98,37 @@ def _page_link(spark, d):
     return _pair(links.join(ids, links.target == ids.key), typed_id("page_id", 0, 2), typed_id("vid", 1, 2))
 
 
+def _starts(n: int) -> Column:
+    """Hashes of all runs of n characters of a text."""
+    places = F.sequence(F.lit(1), F.greatest(F.char_length("text") - n + 1, F.lit(1)))
+    return F.transform(F.array_distinct(F.transform(places, lambda i: F.substring(F.col("text"), i, F.lit(n)))), lambda x: F.xxhash64(F.lit("c"), x))
+
+
 def contained_items(spark, d) -> DataFrame:
     """(item_id, doc_id) where the document holds the item's text as it stands.
 
-    Five inner words of an item are whole words of any document that holds it,
-    which makes an equi-join; items too short for that meet all documents.
+    What an item has to share with a document makes an equi-join: the inner words
+    of an item are whole words of any document that holds it, so five of them in
+    a row, or the longest one of fewer; items without an inner word share the
+    beginning of their text, three characters of it if there are so many.
     """
     items = read_table(spark, d, "benchmark").where("text is not null").select("item_id", F.col("text").alias("item"))
     docs = read_table(spark, d, "documents").where("text is not null").select("doc_id", "text")
-    words = F.split("item", "\\s+")
-    long = items.where(F.size(words) >= 8).select("item_id", "item", F.xxhash64(*(F.get(words, F.lit(k)) for k in range(1, 6))).alias("h"))
-    w = F.split("text", "\\s+")
-    runs = F.transform(F.array(w), lambda s: F.when(F.size(s) >= 5, F.transform(F.sequence(F.lit(0), F.greatest(F.size(s) - 5, F.lit(0))), lambda i: F.xxhash64(*(F.get(s, i + k) for k in range(5))))).otherwise(F.array().cast("array<bigint>")))
-    hits = docs.select("doc_id", F.explode_outer(F.array_distinct(F.get(runs, F.lit(0)))).alias("h")).join(long.select("item_id", "h"), "h").select("doc_id", "item_id").distinct()
-    found = hits.join(docs, "doc_id").join(items, "item_id").where(F.col("text").contains(F.col("item"))).select("item_id", "doc_id")
-    short = items.where(F.size(words) < 8)
-    return found.unionByName(docs.join(F.broadcast(short), F.col("text").contains(F.col("item"))).select("item_id", "doc_id"))
+    words, w = F.split("item", "\\s+"), F.split("text", "\\s+")
+    inner = F.filter(F.slice(words, 2, F.greatest(F.size(words) - 2, F.lit(0))), lambda x: x != "")
+    longest = F.array_max(F.transform(inner, lambda x: F.struct(F.char_length(x).alias("n"), x.alias("x"))))["x"]
+    many, one = F.size(inner) >= 5, F.size(inner) > 0
+    start = F.substring("item", 1, 3)
+    key = F.when(many, F.xxhash64(F.lit("5"), *(F.get(inner, F.lit(k)) for k in range(5)))).when(one, F.xxhash64(F.lit("1"), longest)).otherwise(F.xxhash64(F.lit("c"), start))
+    keyed = items.select("item_id", key.alias("h"), F.when(many, 5).when(one, 1).otherwise(-F.char_length(start)).alias("kind"))
+    kinds = {r[0] for r in keyed.select("kind").distinct().collect()}  # 5, 1, 0, -1, -2 or -3
+    no = F.array().cast("array<bigint>")
+    runs = F.transform(F.array(F.filter(w, lambda x: x != "")), lambda s: F.when(F.size(s) >= 5, F.transform(F.sequence(F.lit(0), F.greatest(F.size(s) - 5, F.lit(0))), lambda i: F.xxhash64(F.lit("5"), *(F.get(s, i + k) for k in range(5))))).otherwise(no))
+    told = [F.get(runs, F.lit(0))] if 5 in kinds else []
+    told += [F.transform(w, lambda x: F.xxhash64(F.lit("1"), x))] if 1 in kinds else []
+    told += [_starts(n) for n in sorted(-k for k in kinds if k <= 0)]
+    hits = docs.select("doc_id", F.explode(F.array_distinct(F.concat(no, *told))).alias("h")).join(keyed.select("item_id", "h"), "h").select("doc_id", "item_id").distinct()
+    return hits.join(docs, "doc_id").join(items, "item_id").where(F.col("text").contains(F.col("item"))).select("item_id", "doc_id")
 
 
 GRAPHS: dict[str, Graph] = {

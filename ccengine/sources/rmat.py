@@ -6,19 +6,45 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ccengine.functions.color import FACTOR, PRIME, SHIFT
+
 #: The quadrants' shares of the experiments, and edges for each possible vertex.
 QUADRANTS, EDGE_FACTOR = (0.57, 0.19, 0.19, 0.05), 15
 
 
-def rmat(spark: SparkSession, scale: int, edge_factor: int = EDGE_FACTOR, quadrants: tuple[float, ...] = QUADRANTS, seed: int = 1) -> DataFrame:
-    """edges(a, b) over ids below 2^scale: each level draws a quadrant by a hash of (seed, row, level)."""
+def portable_draw(row: str, level: int, seed: int) -> str:
+    """A number below PRIME as SQL text of plain 64-bit arithmetic: squares that no step lets grow beyond 62 bits."""
+    x = f"(({row}) * {FACTOR} + {SHIFT + 7919 * level + 104729 * seed}) % {PRIME}"
+    for more in (3 * level + 1, 7 * level + 5):
+        x = f"(({x}) * ({x}) + {more}) % {PRIME}"
+    return x
+
+
+def rmat_sql(scale: int, edge_factor: int = EDGE_FACTOR, quadrants: tuple[float, ...] = QUADRANTS, seed: int = 1) -> str:
+    """The portable graph as DuckDB text."""
     a, b, c, _ = quadrants
-    bounds = [int(x * (1 << 30)) for x in (a, a + b, a + b + c)]
+    bounds = [int(x * PRIME) for x in (a, a + b, a + b + c)]
+    draws = ", ".join(f"{portable_draw('id', level, seed)} AS u{level}" for level in range(scale))
+    row = " + ".join(f"(u{k} >= {bounds[1]})::BIGINT * {1 << (scale - 1 - k)}" for k in range(scale))
+    col = " + ".join(f"((u{k} >= {bounds[0]} AND u{k} < {bounds[1]}) OR u{k} >= {bounds[2]})::BIGINT * {1 << (scale - 1 - k)}" for k in range(scale))
+    return f"SELECT {row} AS a, {col} AS b FROM (SELECT {draws} FROM range({edge_factor << scale}) AS t(id))"
+
+
+def rmat(spark: SparkSession, scale: int, edge_factor: int = EDGE_FACTOR, quadrants: tuple[float, ...] = QUADRANTS, seed: int = 1, portable: bool = False) -> DataFrame:
+    """edges(a, b) over ids below 2^scale: each level draws a quadrant by a hash of (seed, row, level); a portable one can be repeated in other engines."""
+    a, b, c, _ = quadrants
+    whole = PRIME if portable else 1 << 30
+    bounds = [int(x * whole) for x in (a, a + b, a + b + c)]
+
+    def draw(level: int) -> Column:
+        if not portable:
+            return F.pmod(F.xxhash64(F.lit(seed), F.col("id"), F.lit(level)), F.lit(1 << 30))
+        return F.expr(portable_draw("id", level, seed))
 
     def bit(kind: str) -> Column:
         total = F.lit(0).cast("bigint")
         for level in range(scale):
-            u = F.pmod(F.xxhash64(F.lit(seed), F.col("id"), F.lit(level)), F.lit(1 << 30))
+            u = draw(level)
             row = (u >= bounds[1]).cast("bigint")
             col = ((u >= bounds[0]) & (u < bounds[1]) | (u >= bounds[2])).cast("bigint")
             total = total * 2 + (row if kind == "row" else col)

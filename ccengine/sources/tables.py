@@ -51,6 +51,11 @@ def write_components(components: DataFrame, path: str, buckets: int = 64, mode:
     components.withColumn("part", F.pmod(F.xxhash64("component"), F.lit(buckets)).cast("int")).repartition(buckets, "part").write.mode(mode).partitionBy("part").parquet(path)
 
 
+def write_state(state: DataFrame, path: str, mode: str = "overwrite") -> None:
+    """Pointers or archives (a column pid and others), a folder for each owner."""
+    state.repartition("pid").write.mode(mode).partitionBy("pid").parquet(path)
+
+
 def write_bucketed(components: DataFrame, table: str, buckets: int = 64) -> None:
     """Components as a table bucketed and sorted by vertex: joins on vertex need no shuffle."""
     components.write.mode("overwrite").bucketBy(buckets, "vertex").sortBy("vertex").saveAsTable(table)

@@ -72,14 +72,21 @@ def windowed_edges(stream: DataFrame, column: str, size: str, slide: str | None
     return stream.groupBy(F.window(column, size, slide or size)).agg(F.count(F.lit(1)).alias("edges"))
 
 
-def windowed_components(edges: DataFrame, window_key: str) -> DataFrame:
-    """Components of each window's own edges(a, b, window_key), windows kept apart inside one task for each."""
+def windowed_components(edges: DataFrame, window_key: str, parts: int = 32) -> DataFrame:
+    """Components of each window's own edges(a, b, window_key).
+
+    Each window's edges are first shrunk to forests in `parts` tasks, so that the
+    task which joins them gets that many rows a vertex at most, however many
+    edges a window has.
+    """
 
     def run(key, table):
         v, root = stars(table.column("a").to_numpy(), table.column("b").to_numpy())
-        return pa.table({window_key: pa.array([key[0].as_py()] * len(v), pa.int64()), "vertex": v, "component": root})
+        return pa.table({"w": pa.array([key[0].as_py()] * len(v), pa.int64()), "a": v, "b": root})
 
-    return edges.select(F.col(window_key).cast("bigint").alias(window_key), "a", "b").groupBy(window_key).applyInArrow(run, f"{window_key} bigint, vertex bigint, component bigint")
+    kept = edges.select(F.col(window_key).cast("bigint").alias("w"), F.col("a").cast("bigint").alias("a"), F.col("b").cast("bigint").alias("b")).where("a is not null and b is not null")
+    forests = kept.groupBy("w", F.pmod(F.xxhash64("a", "b"), F.lit(parts)).alias("part")).applyInArrow(run, "w bigint, a bigint, b bigint")
+    return forests.groupBy("w").applyInArrow(run, "w bigint, a bigint, b bigint").toDF(window_key, "vertex", "component")
 
 
 class OwnerProcessor(StatefulProcessor):

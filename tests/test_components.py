@@ -35,6 +35,12 @@ def test_small_graphs(spark, pairs):
     assert labels(connected_components(frame(spark, pairs), conf=CCConf(rho=3)).components) == closure(pairs)
 
 
+@pytest.mark.parametrize("rebalance", ["every", "initial", "never"])
+def test_one_owner(spark, tangled, rebalance):
+    edges, want = tangled
+    assert labels(connected_components(edges, conf=CCConf(rho=1, rebalance=rebalance)).components) == want
+
+
 @pytest.mark.parametrize("name", ["original", "no_balance", "balance_initial", "no_balance_no_exclude", "no_balance_no_discard", "balance_no_discard", "pre_none", "small_chunks", "terminate_compare", "resend_any", "rho_1", "color_portable"])
 def test_variants_agree(spark, tangled, name):
     edges, want = tangled
@@ -98,6 +104,26 @@ def test_measures_move_as_reported(spark, tangled):
     assert runs.report_cube(m).count() > 0 and runs.initial_reduction(10, 4) == 0.4
 
 
+@pytest.mark.parametrize("change", [{}, {"exclude_unchanged": False}, {"discard_outer": False}, {"rebalance": "never"}, {"rebalance": "never", "exclude_unchanged": False, "discard_outer": False}])
+def test_measures_by_round_follow_plain_arrays(spark, change):
+    """What owners send, receive and hold in each round, against a simulation without Spark and without archives."""
+    from ccengine.functions.color import FACTOR, PRIME, SHIFT
+    from tests.test_kernels import simulate
+
+    rng = np.random.default_rng(12)
+    pairs = sorted({(int(max(a, b)), int(min(a, b))) for a, b in zip(rng.integers(0, 300, 260), rng.integers(0, 300, 260)) if a != b})
+    rho, told = 4, []
+    names = {"exclude_unchanged": "exclude", "discard_outer": "discard", "rebalance": "balance"}
+    options = {names[k]: False for k in change}
+    want = simulate(pairs, rho, own=lambda v: (v * FACTOR + SHIFT) % PRIME % rho, told=told, **options)
+    run = connected_components(frame(spark, pairs), conf=CCConf(rho=rho, color="portable", pre_reduce="none", **change))
+    assert labels(run.components) == want
+    got = {(r["round"], r.pid): (r.sent, r.received, r.changed, r.outer_edges) for r in run.metrics.collect()}
+    for key, row in told:
+        assert got[key] == row, (key, row, got[key])
+    assert len(told) >= run.rounds * 2 and run.rounds >= 2
+
+
 @pytest.mark.parametrize("rho", [2, 8])
 def test_theory_bounds_hold(spark, tangled, rho):
     edges, want = tangled

@@ -77,9 +77,9 @@ def test_labels_from_pointers():
     assert final_labels(v, p).tolist() == [1, 1, 7, 1]
 
 
-def simulate(edges, rho, resend="inner", rounds=60, **change):
-    """The whole method over plain arrays; None if it doesn't settle."""
-    own = lambda x: (x * 2654435761 >> 7) % rho
+def simulate(edges, rho, resend="inner", rounds=60, own=None, told=None, **change):
+    """The whole method over plain arrays; None if it doesn't settle. told takes ((round, owner), counters)."""
+    own = own or (lambda x: (x * 2654435761 >> 7) % rho)
     opt = Options("vector", **({"balance": True, "exclude": True, "discard": True, "resend": resend} | change))
     inbox = {i: [e for e in edges if i in (own(e[0]), own(e[1]))] for i in range(rho)}
     state = {i: {} for i in range(rho)}
@@ -94,6 +94,8 @@ def simulate(edges, rho, resend="inner", rounds=60, **change):
             got = {"u": u, "v": v, "xu": np.array([own(x) for x in u.tolist()], np.int64), "xv": np.array([own(x) for x in v.tolist()], np.int64)}
             delta, sent, counters = owner_step(i, held, got, opt)
             state[i] |= dict(zip(delta["v"].tolist(), delta["p"].tolist()))
+            if told is not None:
+                told.append(((number, i), tuple(counters[k] for k in ("sent", "received", "changed", "outer_edges"))))
             changed += counters["changed"]
             for a, b, to in zip(sent["u"].tolist(), sent["v"].tolist(), sent["dest"].tolist()):
                 out[to].append((a, b))

@@ -12,7 +12,7 @@ from ccengine.streaming.incremental import ComponentStore, incremental_component
 from tests.helpers import SMALL, agrees, closure
 
 CHECKED = ["cc_order_customer", "cc_copurchase_45", "cc_event_session", "cc_doc_exact", "cc_doc_line", "cc_embed_cos", "cc_embed_nn", "cc_page_link", "cc_contamination", "cc_isolated_parts", "cc_encoded_links"]
-CHECKED += [n for n in library.ORACLES if n.startswith("op_") and n not in ("op_size_cube", "op_join_hash")] + ["measure_traffic_star", "measure_traffic_balanced", "measure_children_balanced", "stream_incremental"]
+CHECKED += ["cc_rmat_14", "cc_auto_rho_copurchase_45"] + [n for n in library.ORACLES if n.startswith("op_") and n not in ("op_size_cube", "op_join_hash")] + ["measure_traffic_star", "measure_traffic_balanced", "measure_children_balanced", "stream_incremental"]
 
 
 @pytest.mark.parametrize("name", CHECKED)
@@ -91,6 +91,73 @@ def test_sql_surface(spark):
     assert same.isEmpty()
 
 
+def test_table_function_by_partition(spark):
+    from ccengine.sql.udtf import ComponentsOf, register
+
+    register(spark)
+    rows = [(g, a, a + 1) for g in (1, 2) for a in range(g * 10, g * 10 + 5)] + [(1, 100, None), (None, 7, 8)]
+    spark.createDataFrame(rows, "g int, a bigint, b int").createOrReplaceTempView("e4")
+    got = spark.sql("SELECT vertex, component FROM components_of(TABLE(e4) PARTITION BY g)").collect()
+    assert sorted(map(tuple, got)) == sorted([(v, 10) for v in range(10, 16)] + [(v, 20) for v in range(20, 26)] + [(7, 7), (8, 7)])
+    one = ComponentsOf()
+    one.ROWS = 3
+    import pyarrow as pa
+
+    for a in range(9):
+        assert list(one.eval(pa.record_batch({"a": [a], "b": [a + 1]}))) == []
+    assert next(one.terminate()).column("component").to_pylist() == [0] * 10
+    assert next(ComponentsOf().terminate()).num_rows == 0
+
+
+def test_short_items_are_found(spark, tmp_path):
+    from ccengine.sources.builders import contained_items
+
+    docs = [(1, "one two three four five six seven eight nine"), (2, "xone twoy z"), (3, ""), (4, None), (5, "q")]
+    items = [(1, "two three four five six seven eight"), (2, "one two"), (3, "e two three f"), (4, "o"), (5, ""), (6, "ne"), (7, None), (8, " three "), (9, "no such words are here to be found"), (10, "z")]
+    spark.createDataFrame(docs, "doc_id bigint, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame(items, "item_id bigint, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    got = sorted(map(tuple, contained_items(spark, str(tmp_path)).collect()))
+    assert got == sorted((i, d) for i, t in items for d, x in docs if t is not None and x is not None and t in x)
+
+
+def test_state_and_buckets_are_written(spark, tmp_path):
+    state = spark.createDataFrame([(0, 4, 2), (1, 5, 5), (0, 8, 4)], "pid int, v bigint, a bigint")
+    tables.write_state(state, str(tmp_path / "state"))
+    assert sorted(map(tuple, spark.read.parquet(str(tmp_path / "state")).select("pid", "v", "a").collect())) == [(0, 4, 2), (0, 8, 4), (1, 5, 5)]
+    spark.sql("DROP TABLE IF EXISTS cc_bucketed")
+    tables.write_bucketed(spark.createDataFrame([(1, 1), (2, 1)], "vertex bigint, component bigint"), "cc_bucketed", 4)
+    one = spark.table("cc_bucketed")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = one.join(one.withColumnRenamed("component", "c"), "vertex")._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert "Exchange" not in plan and one.count() == 2
+    spark.sql("DROP TABLE cc_bucketed")
+
+
+def test_windows_of_streams(spark, tmp_path):
+    from ccengine.streaming.incremental import stateful_components, windowed_components, windowed_edges
+
+    rows = [(1, 1, 2, "2024-01-01 00:00:00"), (1, 2, 3, "2024-01-01 00:30:00"), (2, 1, 9, "2024-01-01 01:10:00"), (2, 5, 6, "2024-01-01 01:20:00")]
+    df = spark.createDataFrame(rows, "k bigint, a bigint, b bigint, t string").withColumn("t", F.to_timestamp("t"))
+    for part in (df.where("k = 1"), df.where("k = 2")):
+        part.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    want = [(1, 1, 1), (1, 2, 1), (1, 3, 1), (2, 1, 1), (2, 5, 5), (2, 6, 5), (2, 9, 1)]
+    assert sorted(map(tuple, windowed_components(df.select("k", "a", "b"), "k", 2).collect())) == want
+    stream = spark.readStream.schema(df.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    windowed_edges(stream, "t", "1 hour").writeStream.format("memory").queryName("w_edges").outputMode("complete").trigger(availableNow=True).start().awaitTermination()
+    assert sorted(r.edges for r in spark.table("w_edges").collect()) == [2, 2]
+    store, before = "spark.sql.streaming.stateStore.providerClass", spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+    spark.conf.set(store, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        stateful_components(stream.select("k", "a", "b"), "k").writeStream.format("memory").queryName("w_state").outputMode("update").option("checkpointLocation", str(tmp_path / "ck")).trigger(availableNow=True).start().awaitTermination()
+        last = {(r.key, r.vertex): r.component for r in spark.table("w_state").collect()}
+    finally:
+        spark.conf.set(store, before)
+    assert sorted((k, v, c) for (k, v), c in last.items()) == want
+
+
 def test_scans_are_pruned_and_filtered(spark):
     plan = library.GRAPHS["returns_month"].edges(spark, SMALL)._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters: [IsNotNull(l_shipdate)" in plan
