@@ -14,14 +14,15 @@ sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 os.environ["PYTHONPATH"] = os.path.dirname(os.path.abspath(__file__)) + os.pathsep + os.environ.get("PYTHONPATH", "")
 
 HEADLINE = (
-    "cc_order_part", "cc_order_customer", "cc_copurchase_45", "cc_event_chain", "cc_page_link", "cc_no_balance_copurchase_45", "cc_balance_no_exclude_copurchase_45",
+    "cc_order_part", "cc_order_customer", "cc_original_copurchase_45", "cc_original_copurchase", "cc_auto_rho_copurchase", "cc_event_chain", "cc_page_link", "cc_no_balance_copurchase_45", "cc_balance_no_exclude_copurchase_45",
     "baseline_agnostic_copurchase_45", "baseline_star_mapreduce_copurchase_45", "baseline_linear_algebra_copurchase_45", "op_component_size", "op_rebalanced_forest",
 )
 
 
 def main() -> None:
     from ccengine import CCConf, connected_components
-    from ccengine.operators.baselines import BASELINES
+    from ccengine.operators.baselines import BASELINES, processor_agnostic
+    from ccengine.plans.checkpoints import cut
     from ccengine.queries import QUERIES
     from ccengine.sources.rmat import rmat
 
@@ -42,11 +43,20 @@ def main() -> None:
     for name in HEADLINE:
         took[name] = timed(lambda name=name: QUERIES[name](spark, sf))
         print(name, took[name], file=sys.stderr, flush=True)
+    ratios = {}
+    for scale in map(int, os.environ.get("BENCH_SCALES", "14,16,18").split(",")):
+        # The same graph and the same eight owners for the method and those it is compared with.
+        graph = cut(rmat(spark, scale).repartition(int(cpus)))
+        for name, run in (
+            ("method", lambda: connected_components(graph, conf=CCConf(rho=8)).components), ("auto", lambda: connected_components(graph).components),
+            ("agnostic", lambda: processor_agnostic(graph).components), ("star_mapreduce", lambda: BASELINES["star_mapreduce"](graph)),
+        ):
+            took[f"rmat_{scale}_{name}"] = timed(run)
+            print(f"rmat_{scale}_{name}", took[f"rmat_{scale}_{name}"], file=sys.stderr, flush=True)
+        ratios |= {f"rmat_{scale}_{name}_over_method": round(took[f"rmat_{scale}_{name}"] / took[f"rmat_{scale}_method"], 2) for name in ("agnostic", "star_mapreduce")}
     graph = rmat(spark, 14)
-    took["rmat_14"] = timed(lambda: connected_components(graph, conf=CCConf(rho=8)).components)
-    took["rmat_14_star_mapreduce"] = timed(lambda: BASELINES["star_mapreduce"](graph))
     sent = {n: connected_components(graph, conf=CCConf(rho=8, **c)).metrics.agg(F.sum("sent")).first()[0] for n, c in (("original", {}), ("plain", {"rebalance": "never", "pre_reduce": "uf", "exclude_unchanged": False}))}
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf, "edges_sent_rmat_14": sent}))
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf, "speedups": ratios, "edges_sent_rmat_14": sent}))
     spark.stop()
 
 

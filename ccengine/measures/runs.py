@@ -59,16 +59,18 @@ def idle_share(metrics: DataFrame) -> DataFrame:
 
 
 def communication(metrics: DataFrame) -> DataFrame:
-    """One row: rows, steps: what the network makes a run wait for, in edges.
+    """One row: redistribution, rounds, total: what the network makes a run wait for, in edges.
 
-    A round's messages take as long as the busiest owner takes to send or to
-    receive its own; that is the time of communication up to the time of one edge.
-    The first work's inbox is the redistribution, the messages of each round follow.
+    Messages take as long as the busiest owner takes to send or to receive its
+    own; summed over the redistribution and all rounds, that is the time of
+    communication up to the time of one edge.
     """
     sent = metrics.groupBy("round").agg(F.max("sent").alias("s"))
-    got = metrics.groupBy((F.col("round") - 1).alias("round")).agg(F.max("received").alias("r")).where("round >= 0")
-    most = sent.join(got, "round", "left").select(F.greatest("s", F.coalesce("r", F.lit(0).cast("long"))).alias("h"))
-    return most.agg(F.coalesce(F.sum("h"), F.lit(0).cast("long")).alias("rows"), F.count(F.lit(1)).alias("steps"))
+    got = metrics.groupBy((F.col("round") - 1).alias("round")).agg(F.max("received").alias("r"))
+    most = sent.join(got, "round", "full_outer").select("round", F.greatest("s", "r").alias("h"))
+    nil = F.lit(0).cast("long")
+    first, later = F.coalesce(F.sum(F.when(F.col("round") < 0, F.col("h"))), nil), F.coalesce(F.sum(F.when(F.col("round") >= 0, F.col("h"))), nil)
+    return most.agg(first.alias("redistribution"), later.alias("rounds"), (first + later).alias("total"))
 
 
 def memory_profile(metrics: DataFrame) -> DataFrame:

@@ -19,30 +19,34 @@ def _grid(vectors: DataFrame, blocks: int) -> DataFrame:
     return rows.repartition("i", "j").sortWithinPartitions("i", "j", "id")
 
 
-def _unit(rows: list) -> np.ndarray:
-    x = np.array(rows, np.float64)
+def _unit(x: np.ndarray) -> np.ndarray:
     return x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-300)
 
 
 def _by_cell(vectors: DataFrame, answer, schema: str, names: list[str]) -> DataFrame:
     blocks = max(1, -(-vectors.count() // BLOCK))
 
+    def close(key: tuple, held: list) -> pa.RecordBatch:
+        side, ident, x = (np.concatenate(part) for part in zip(*held))
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in answer(key, side, ident, _unit(x))], names=names)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, held = None, []
-
-        def close():
-            got = answer(key, held)
-            return pa.RecordBatch.from_arrays([pa.array(c) for c in got], names=names)
-
         for batch in batches:
-            for i, j, side, ident, x in zip(*(batch.column(k).to_pylist() for k in range(5))):
-                if (i, j) != key:
+            i, j, side, ident = (batch.column(k).to_numpy() for k in range(4))
+            edge = np.flatnonzero((np.diff(i) != 0) | (np.diff(j) != 0)) + 1
+            for a, b in zip([0, *edge.tolist()], [*edge.tolist(), batch.num_rows]):
+                if a == b:
+                    continue
+                if (now := (int(i[a]), int(j[a]))) != key:
                     if held:
-                        yield close()
-                    key, held = (i, j), []
-                held.append((side, ident, x))
+                        yield close(key, held)
+                    key, held = now, []
+                # All vectors have one length: the list's values are the matrix.
+                x = batch.column(4).slice(a, b - a).flatten().to_numpy().astype(np.float64)
+                held.append((side[a:b], ident[a:b], x.reshape(b - a, -1)))
         if held:
-            yield close()
+            yield close(key, held)
 
     return _grid(vectors, blocks).mapInArrow(run, schema)
 
@@ -50,10 +54,7 @@ def _by_cell(vectors: DataFrame, answer, schema: str, names: list[str]) -> DataF
 def cosine_pairs(vectors: DataFrame, threshold: float) -> DataFrame:
     """(a, b), a < b, of vectors(id, x) with a cosine above threshold."""
 
-    def answer(key, held):
-        ids = np.array([h[1] for h in held])
-        sides = np.array([h[0] for h in held])
-        cos = _unit([h[2] for h in held])
+    def answer(key, sides, ids, cos):
         hit = np.argwhere(np.triu(cos @ cos.T > threshold, 1))
         if key[0] != key[1]:
             hit = hit[sides[hit[:, 0]] != sides[hit[:, 1]]]
@@ -66,10 +67,7 @@ def cosine_pairs(vectors: DataFrame, threshold: float) -> DataFrame:
 def nearest(vectors: DataFrame) -> DataFrame:
     """(a, b): the vector b of the largest cosine with each a, ties to the smaller id."""
 
-    def answer(key, held):
-        ids = np.array([h[1] for h in held])
-        sides = np.array([h[0] for h in held])
-        unit = _unit([h[2] for h in held])
+    def answer(key, sides, ids, unit):
         cos = unit @ unit.T
         np.fill_diagonal(cos, -np.inf)
         if key[0] != key[1]:

@@ -97,8 +97,9 @@ def test_measures_move_as_reported(spark, tangled):
     assert runs.memory_profile(m).first()["least"] > 0
     steps = runs.timeline(m)
     assert steps.where("end_ms < start_ms").isEmpty() and {r.step for r in steps.select("step").distinct().collect()} == set(runs.STEPS)
-    told = {k: runs.communication(x).first()["rows"] for k, x in got.items()}
-    assert told["original"] < told["no_balance_no_exclude"]
+    told = {k: runs.communication(x).first() for k, x in got.items()}
+    assert all(t["total"] == t["redistribution"] + t["rounds"] > t["redistribution"] > 0 for t in told.values())
+    assert told["original"]["rounds"] < told["no_balance_no_exclude"]["rounds"]
     assert runs.loglog_slope([1, 2, 4], [3, 6, 12]) == pytest.approx(1)
     assert runs.capacity([(1, True), (4, True), (9, False)]) == 4
     assert runs.report_cube(m).count() > 0 and runs.initial_reduction(10, 4) == 0.4
