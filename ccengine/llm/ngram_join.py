@@ -327,8 +327,8 @@ def join_cell(ids: np.ndarray, sets: list[np.ndarray], copies: np.ndarray, sides
 
 
 def _packed(rows: DataFrame, width: int) -> DataFrame:
-    """rows(cluster, rep, copies, f1, blocks, mine, text) with the sorted set as bytes in place of the text; rows whose text is another's go."""
-    kept = ("cluster", "rep", "copies", "blocks", "mine")
+    """rows(cluster, f1, copies, blocks, mine, text) with the sorted set as bytes in place of the text; rows whose text is another's go."""
+    kept = ("cluster", "f1", "copies", "blocks", "mine")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -339,11 +339,11 @@ def _packed(rows: DataFrame, width: int) -> DataFrame:
             part = batch.select(list(kept)).take(pa.array(own, pa.int64()))
             yield pa.RecordBatch.from_arrays([*part.columns, pa.array([sets[i].tobytes() for i in own], pa.binary())], names=[*kept, "tokens"])
 
-    return rows.select(*kept, "f1", "text").mapInArrow(run, "cluster bigint, rep bigint, copies bigint, blocks int, mine int, tokens binary")
+    return rows.select(*kept, "text").mapInArrow(run, "cluster bigint, f1 bigint, copies bigint, blocks int, mine int, tokens binary")
 
 
 def _cells(rows: DataFrame, num: int, den: int) -> DataFrame:
-    """rows(cluster, i, j, side, rep, copies, tokens) in order of (cluster, i, j, rep) -> (a, b, links)."""
+    """rows(cluster, i, j, side, f1, copies, tokens) in order of (cluster, i, j, f1) -> (a, b, links) of classes told by f1."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key, held, cross = None, [], False
@@ -357,16 +357,16 @@ def _cells(rows: DataFrame, num: int, den: int) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(d, pa.int64())], names=["a", "b", "links"])
 
         for batch in batches:
-            get = {name: batch.column(name).to_pylist() for name in ("cluster", "i", "j", "side", "rep", "copies", "tokens")}
+            get = {name: batch.column(name).to_pylist() for name in ("cluster", "i", "j", "side", "f1", "copies", "tokens")}
             for at, tokens in enumerate(get["tokens"]):
                 now = (get["cluster"][at], get["i"][at], get["j"][at])
                 if now != key:
                     if (done := close()) is not None:
                         yield done
                     key, held, cross = now, [], now[1] != now[2]
-                # Repeated rows of an id stand here once.
-                if not (held and held[-1][0] == get["rep"][at]):
-                    held.append((get["rep"][at], get["copies"][at], get["side"][at], np.frombuffer(tokens, np.uint64)))
+                # Repeated rows of a class stand here once.
+                if not (held and held[-1][0] == get["f1"][at]):
+                    held.append((get["f1"][at], get["copies"][at], get["side"][at], np.frombuffer(tokens, np.uint64)))
         if (done := close()) is not None:
             yield done
 
@@ -403,18 +403,21 @@ def similarity_components(docs: DataFrame, width: int = 3, numerator: int = 9, d
     shared = F.least(F.ceil(F.col("sets") / SPLIT_SETS), F.lit(SPLIT_BLOCKS).cast("long"))
     blocks = F.greatest(F.ceil(F.col("tokens") / BLOCK_TOKENS), F.ceil(F.col("sets") / BLOCK_SETS), shared).cast("int")
     dealt = members.join(weight.where("sets > 1").select("cluster", blocks.alias("blocks")), "cluster")
-    dealt = dealt.withColumn("mine", F.pmod(F.xxhash64(F.lit(5), "rep"), F.col("blocks")).cast("int"))
+    dealt = dealt.withColumn("mine", F.pmod(F.xxhash64(F.lit(5), "f1"), F.col("blocks")).cast("int"))
     packed = _packed(rows.join(dealt.withColumn("doc_id", F.col("rep")), "doc_id"), width)
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    cells = packed.select("cluster", "rep", "copies", "tokens", "mine", other.alias("other"))
-    cells = cells.select("cluster", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), F.col("mine").alias("side"), "rep", "copies", "tokens")
-    cells = cells.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "rep")
+    cells = packed.select("cluster", "f1", "copies", "tokens", "mine", other.alias("other"))
+    cells = cells.select("cluster", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), F.col("mine").alias("side"), "f1", "copies", "tokens")
+    cells = cells.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "f1")
     found = cut(_cells(cells, num, den))
 
-    linked = connected_components(found.where("b is not null").select("a", "b")).components
+    # Classes are told by their hash, as rows of one id may belong to several; a component's label is its least id.
+    linked = connected_components(found.where("b is not null").select("a", "b")).components.withColumnRenamed("vertex", "f1")
+    least = linked.join(classes.select("f1", "rep"), "f1").groupBy("component").agg(F.min("rep").alias("least"))
+    linked = linked.join(least, "component").select("f1", "least")
     degree = found.where("b is null").groupBy("a").agg(F.sum("links").alias("more"))
-    about = classes.join(linked.withColumnRenamed("vertex", "rep"), "rep", "left").join(degree.withColumnRenamed("a", "rep"), "rep", "left")
-    about = about.select("f1", "f2", "n", F.coalesce("component", "rep").alias("c"), (F.col("copies") - 1 + F.coalesce("more", F.lit(0).cast("long"))).alias("k"))
+    about = classes.join(linked, "f1", "left").join(degree.withColumnRenamed("a", "f1"), "f1", "left")
+    about = about.select("f1", "f2", "n", F.coalesce("least", "rep").alias("c"), (F.col("copies") - 1 + F.coalesce("more", F.lit(0).cast("long"))).alias("k"))
     out = sets.join(about, ["f1", "f2", "n"], "left")
     mine = F.col("doc_id").isNotNull()
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(mine, F.coalesce("c", "doc_id")).alias("component_id"), F.when(mine, F.coalesce("k", F.lit(0).cast("long"))).otherwise(F.lit(0).cast("long")).alias("n_links"))

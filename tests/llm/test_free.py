@@ -156,6 +156,10 @@ def test_join_of_repeats_and_nothing(spark):
     got = {(r.doc_id, r.component_id) for r in ngram_join.similarity_components(df).collect()}
     assert got == {(1, 1), (2, 1), (3, 1), (3, 3), (None, None)}
     assert ngram_join.similarity_components(df.limit(0)).count() == 0
+    # Two texts of one id in one cluster both keep their links.
+    near = [(7, text), (7, text + " u"), (8, text + " v"), (5, text + " u v")]
+    df = spark.createDataFrame(near, "doc_id bigint, text string")
+    assert sorted(map(tuple, ngram_join.similarity_components(df).collect())) == [(5, 50, 5, 3), (7, 48, 5, 3), (7, 49, 5, 3), (8, 49, 5, 3)]
 
 
 def test_pairs_at_the_threshold_share_a_signature():
