@@ -68,6 +68,7 @@ def data_scalability(spark: SparkSession, scales: tuple[int, ...] = (10, 12, 14,
     """Seconds over synthetic graphs of growing size, with the slope in logarithms for each algorithm."""
     out = []
     for name in ("original", *algorithms):
+        _run(name, rmat(spark, 8), rho).count()  # starts workers and compiles
         took = []
         for scale in scales:
             edges = cut(rmat(spark, scale))

@@ -20,6 +20,8 @@ from ccengine.sources.model import canonical_edges
 FOREST = "u bigint, v bigint, xu int, xv int"
 ROUND = "kind tinyint, pid int, u bigint, v bigint, xu int, xv int, dest int, stats map<string,bigint>"
 STATE, MESSAGE, COUNTER, ARCHIVE = 1, 2, 3, 4
+#: Layers of archives that are looked up one after the other; the upper ones are folded into one beyond.
+MOST_LAYERS = 4
 
 
 @dataclass
@@ -78,12 +80,14 @@ def route(forest: DataFrame, rho: int) -> DataFrame:
     return forest.select(F.explode(owners).alias("pid"), "u", "v", "xu", "xv").repartitionById(rho, "pid")
 
 
-def _emit(pid: int, held: dict, messages: dict, counters: dict, archive: str | None) -> pa.Table:
-    """What an owner has to say: its pointers, its messages, its counters, and after the first work its archive.
+def _emit(pid: int, held: dict, messages: dict, counters: dict, archive: str | None, layer_rows: int | None = None) -> pa.Table:
+    """What an owner has to say: its pointers, its messages, its counters, and what it archives.
 
-    The archive holds a row for each vertex of the owner: the local root that it
-    hangs under from then on ("lead"), or itself ("own"). Pointers that the
-    archive tells needn't be held.
+    After the first work that is a row for each vertex of the owner: the local
+    root that it hangs under from then on ("lead"), or itself ("own"). Later, with
+    layer_rows, it is the former local roots that have come under another one, if
+    they are more than that and than what is left. Pointers that the archive
+    tells needn't be held.
     """
     def rows(kind: int, u, v, xu, xv, dest, stats=None) -> pa.Table:
         n = len(u)
@@ -93,17 +97,20 @@ def _emit(pid: int, held: dict, messages: dict, counters: dict, archive: str | N
         ], names=["kind", "pid", "u", "v", "xu", "xv", "dest", "stats"])
 
     needed = held["v"] != held["p"]
-    if archive == "lead":
-        needed &= ~held["inner"] | (held["a"] == held["v"])
+    under = held["inner"] & (held["a"] != held["v"])
+    layer = layer_rows is not None and under.sum() > max(layer_rows, (needed & ~under).sum())
+    if archive == "lead" or layer:
+        needed &= ~under
     v, p, xv, xp = (held[name][needed] for name in ("v", "p", "xv", "xp"))
     parts = [
         rows(STATE, v, p, xv, xp, np.full(v.size, pid)),
         rows(MESSAGE, messages["u"], messages["v"], messages["xu"], messages["xv"], messages["dest"]),
         rows(COUNTER, [None], [None], [pid], [pid], [pid], [list(counters.items())]),
     ]
-    if archive:
-        own, color = held["v"][held["inner"]], held["xv"][held["inner"]]
-        parts.append(rows(ARCHIVE, own, held["a"][held["inner"]] if archive == "lead" else own, color, color, color))
+    if archive or layer:
+        told = under if layer else held["inner"]
+        own, color = held["v"][told], held["xv"][told]
+        parts.append(rows(ARCHIVE, own, own if archive == "own" else held["a"][told], color, color, color))
     return pa.concat_tables(parts)
 
 
@@ -131,23 +138,34 @@ def archive_of(out: DataFrame, rho: int) -> DataFrame:
     return out.where(F.col("kind") == ARCHIVE).select("pid", F.col("u").alias("v"), F.col("v").alias("a")).repartitionById(rho, "pid").sortWithinPartitions("pid", "v")
 
 
-def inboxes(out: DataFrame, archive: DataFrame | None, rho: int) -> DataFrame:
-    """Pointers and messages by owner, with the archived ends of edges replaced by their local roots.
+def inboxes(out: DataFrame, layers: list[DataFrame], rho: int) -> DataFrame:
+    """Pointers and messages by owner, with the archived ends of edges replaced by their local roots, layer by layer.
 
-    Only these rows move; the archive is looked up in place.
+    Only these rows move; the layers are looked up in place.
     """
     got = out.where(F.col("kind") != ARCHIVE).select(F.col("dest").alias("pid"), "kind", "u", "v", "xu", "xv").repartitionById(rho, "pid")
-    if archive is None:
-        return got.withColumn("raw", F.lit(True))
-    one, two = (archive.select("pid", F.col("v").alias(end), F.col("a").alias(f"a{end}")) for end in ("u", "v"))
-    both = got.join(one, ["pid", "u"], "left").join(two, ["pid", "v"], "left")
-    u, v = F.coalesce("au", "u"), F.coalesce("av", "v")
-    return both.select("pid", "kind", u.alias("u"), v.alias("v"), "xu", "xv", ((u == F.col("u")) & (v == F.col("v"))).alias("raw"))
+    got = got.withColumn("raw", F.lit(True))
+    for layer in layers:
+        for end in ("u", "v"):
+            got = got.join(layer.select("pid", F.col("v").alias(end), F.col("a").alias("to")), ["pid", end], "left")
+            same = F.col("to").isNull() | (F.col("to") == F.col(end))
+            got = got.withColumns({end: F.coalesce("to", end), "raw": F.col("raw") & same}).drop("to")
+    return got
+
+
+def folded(layers: list[DataFrame], rho: int) -> DataFrame:
+    """The layers above the first as one: each vertex with the last local root that it has come under."""
+    one = layers[0]
+    for layer in layers[1:]:
+        above = layer.select("pid", F.col("v").alias("a"), F.col("a").alias("to"))
+        one = one.join(above, ["pid", "a"], "left").select("pid", "v", F.coalesce("to", "a").alias("a")).unionByName(layer)
+    return cut(one.repartitionById(rho, "pid").sortWithinPartitions("pid", "v"))
 
 
 def round_step(inbox: DataFrame, conf: CCConf) -> DataFrame:
     """One round of every owner."""
     opt = _options(conf)
+    layer_rows = conf.layer_rows if conf.rebalance == "every" else None
 
     def run(key, table):
         pid = key[0].as_py()
@@ -156,25 +174,29 @@ def round_step(inbox: DataFrame, conf: CCConf) -> DataFrame:
         held = dict(zip(("v", "p", "xv", "xp"), _columns(part(STATE), "u", "v", "xu", "xv")))
         got = dict(zip(("u", "v", "xu", "xv", "raw"), _columns(part(MESSAGE), "u", "v", "xu", "xv", "raw")))
         got["raw"] = got["raw"].astype(bool)
-        return _emit(pid, *owner_step(pid, held, got, Options(**opt)), None)
+        return _emit(pid, *owner_step(pid, held, got, Options(**opt)), None, layer_rows)
 
     return inbox.groupBy("pid").applyInArrow(run, ROUND)
 
 
-def compress(archive: DataFrame, out: DataFrame, rho: int) -> DataFrame:
-    """vertex -> local root -> root, inside each owner; only the last pointers, few as they are, move."""
+def compress(layers: list[DataFrame], out: DataFrame, rho: int) -> DataFrame:
+    """vertex -> local root -> root, inside each owner; what is above the first layer, little as it is, moves."""
 
     def run(key, table):
         v, p = _columns(table, "u", "v")
         return pa.table({"pid": np.full(v.size, key[0].as_py(), np.int32), "a": v, "root": final_labels(v, p)})
 
-    held = out.where(F.col("kind") == STATE).select("pid", "u", "v").groupBy("pid").applyInArrow(run, "pid int, a bigint, root bigint").repartitionById(rho, "pid")
+    archive = layers[0]
+    pointers = out.where(F.col("kind") == STATE).select("pid", "u", "v")
+    for layer in layers[1:]:
+        pointers = pointers.unionByName(layer.select("pid", F.col("v").alias("u"), F.col("a").alias("v")))
+    held = pointers.groupBy("pid").applyInArrow(run, "pid int, a bigint, root bigint").repartitionById(rho, "pid")
     return archive.join(held.hint("shuffle_hash"), ["pid", "a"], "left").select(F.col("v").alias("vertex"), F.coalesce("root", "a").alias("component"))
 
 
 def _counts() -> dict:
     total = lambda name: F.coalesce(F.sum(F.col("stats")[name]), F.lit(0))
-    return {"changed": total("changed"), "sent": total("sent"), "moved": total("moved")}
+    return {"changed": total("changed"), "sent": total("sent"), "moved": total("moved"), "archived": F.count(F.when(F.col("kind") == ARCHIVE, 1))}
 
 
 def counters_of(out: DataFrame, number: int) -> DataFrame:
@@ -222,33 +244,39 @@ def connected_components(edges: DataFrame, vertices: DataFrame | None = None, co
     with fixed_plans(spark):
         told = store.resume(conf) if store else None
         if told:
-            number, rho, archive, out, seen = told
-            archive = cut(archive.repartitionById(rho, "pid").sortWithinPartitions("pid", "v"))
+            number, rho, kept, out, seen = told
+            layers = [cut(layer.repartitionById(rho, "pid").sortWithinPartitions("pid", "v")) for layer in kept]
         else:
             forest, rho = balanced_forest(canonical_edges(edges, loops=True, nulls=conf.nulls), conf)
             number = 0
             out, seen = cut_observed(first_round(route(forest, rho), conf), **_counts())
-            archive = cut(archive_of(out, rho))
+            layers = [cut(archive_of(out, rho))]
             if store:
-                store.archive(archive)
+                store.layer(0, layers[0])
                 store.keep(0, rho, conf, out, seen)
-        looked_up = archive if conf.rebalance == "every" else None
+        balanced = conf.rebalance == "every"
         metrics, last = [counters_of(out, number)], None
         while not (seen["sent"] == 0 or (number and _settled(conf, seen, out, last))):
             number += 1
             if number > conf.max_rounds:
                 raise RuntimeError(f"not settled after {conf.max_rounds} rounds")
             before, last = last, out
-            out, seen = cut_observed(round_step(inboxes(last, looked_up, rho), conf), **_counts())
+            out, seen = cut_observed(round_step(inboxes(last, layers if balanced else [], rho), conf), **_counts())
+            if seen["archived"]:
+                layers.append(cut(archive_of(out, rho)))
+                if store:
+                    store.layer(number, layers[-1])
+                if len(layers) > MOST_LAYERS:
+                    layers = [layers[0], folded(layers[1:], rho)]
             metrics.append(counters_of(out, number))
             if store:
                 store.keep(number, rho, conf, out, seen)
                 if before is not None:
                     forget(before)
-        if rho == 1 and looked_up is not None:  # one owner's local roots are the roots
-            labels = archive.select(F.col("v").alias("vertex"), F.col("a").alias("component"))
+        if rho == 1 and balanced:  # one owner's local roots are the roots
+            labels = layers[0].select(F.col("v").alias("vertex"), F.col("a").alias("component"))
         else:
-            labels = compress(archive, out, rho)
+            labels = compress(layers, out, rho)
     if store:
         metrics = [store.counters()]
     counted = metrics[0]

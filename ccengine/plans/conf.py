@@ -20,7 +20,9 @@ CHOICES = {
 class CCConf:
     """rho: owners; None chooses them from the size of the forest (chosen_rho).
 
-    chunk_rows bounds the edges that one local forest is made from. max_rounds
+    chunk_rows bounds the edges that one local forest is made from. layer_rows:
+    an owner archives local roots that have come under another one as soon as
+    they are more than these and than those that are left. max_rounds
     raises instead of returning labels that aren't settled. compare stops on
     equal edge sets instead of on the counters. change="pointer" is the rule of
     change as first described: a pointer that was forgotten counts as changed
@@ -40,6 +42,7 @@ class CCConf:
     chunk_rows: int = 4_000_000
     rows_per_owner: int = 2_000_000
     most_rows_per_owner: int = 64_000_000
+    layer_rows: int = 10_000
     max_rounds: int = 200
     nulls: str = "drop"
 

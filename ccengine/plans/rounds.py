@@ -15,7 +15,7 @@ _COUNTER, _ARCHIVE = 3, 4
 
 
 class RoundStore:
-    """path/archive, path/round-k (the last two), path/counters/round-k, and path/manifest/k, written last.
+    """path/layer-k (archives), path/round-k (the last two), path/counters/round-k, and path/manifest/k, written last.
 
     A store belongs to one graph and one setting; resume() refuses others'
     settings. Rounds hold local roots and messages only.
@@ -24,8 +24,8 @@ class RoundStore:
     def __init__(self, spark: SparkSession, path: str):
         self.spark, self.path = spark, path.rstrip("/")
 
-    def archive(self, rows: DataFrame) -> None:
-        write_state(rows, f"{self.path}/archive")
+    def layer(self, number: int, rows: DataFrame) -> None:
+        write_state(rows, f"{self.path}/layer-{number}")
 
     def keep(self, number: int, rho: int, conf, out: DataFrame, seen: dict) -> None:
         out.where(F.col("kind") != _ARCHIVE).write.mode("overwrite").parquet(f"{self.path}/round-{number}")
@@ -42,14 +42,17 @@ class RoundStore:
         return max(done, default=None)
 
     def resume(self, conf) -> tuple | None:
-        """(round, rho, archive, out, seen) of the last whole round, or nothing."""
+        """(round, rho, archives, out, seen) of the last whole round, or nothing."""
         number = self.last()
         if number is None:
             return None
         told = json.loads(self.spark.read.text(f"{self.path}/manifest/{number}").first()[0])
         if told["conf"] != self._name(conf):
             raise ValueError("the store holds rounds of other settings")
-        return number, told["rho"], self.spark.read.schema("v bigint, a bigint, pid int").parquet(f"{self.path}/archive").select("pid", "v", "a"), self.spark.read.parquet(f"{self.path}/round-{number}"), told["seen"]
+        # A layer of a round that isn't whole is written anew with it.
+        numbers = sorted(int(n[6:]) for n in folder_names(self.spark, self.path) if n.startswith("layer-"))
+        layers = [self.spark.read.schema("v bigint, a bigint, pid int").parquet(f"{self.path}/layer-{k}").select("pid", "v", "a") for k in numbers if k <= number]
+        return number, told["rho"], layers, self.spark.read.parquet(f"{self.path}/round-{number}"), told["seen"]
 
     def counters(self) -> DataFrame:
         """A row for each owner and round, of all rounds so far."""

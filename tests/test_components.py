@@ -105,7 +105,7 @@ def test_measures_move_as_reported(spark, tangled):
     assert runs.report_cube(m).count() > 0 and runs.initial_reduction(10, 4) == 0.4
 
 
-@pytest.mark.parametrize("change", [{}, {"exclude_unchanged": False}, {"discard_outer": False}, {"rebalance": "never"}, {"rebalance": "never", "exclude_unchanged": False, "discard_outer": False}])
+@pytest.mark.parametrize("change", [{}, {"layer_rows": 0}, {"exclude_unchanged": False}, {"discard_outer": False}, {"rebalance": "never"}, {"rebalance": "never", "exclude_unchanged": False, "discard_outer": False}])
 def test_measures_by_round_follow_plain_arrays(spark, change):
     """What owners send, receive and hold in each round, against a simulation without Spark and without archives."""
     from ccengine.functions.color import FACTOR, PRIME, SHIFT
@@ -115,7 +115,7 @@ def test_measures_by_round_follow_plain_arrays(spark, change):
     pairs = sorted({(int(max(a, b)), int(min(a, b))) for a, b in zip(rng.integers(0, 300, 260), rng.integers(0, 300, 260)) if a != b})
     rho, told = 4, []
     names = {"exclude_unchanged": "exclude", "discard_outer": "discard", "rebalance": "balance"}
-    options = {names[k]: False for k in change}
+    options = {names[k]: False for k in change if k in names}
     want = simulate(pairs, rho, own=lambda v: (v * FACTOR + SHIFT) % PRIME % rho, told=told, **options)
     run = connected_components(frame(spark, pairs), conf=CCConf(rho=rho, color="portable", pre_reduce="none", **change))
     assert labels(run.components) == want
@@ -147,7 +147,7 @@ def test_the_archive_is_not_shuffled_in_a_round(spark, tangled):
     with fixed_plans(spark):
         out = cut(first_round(route(local_forest(colored(canonical_edges(tangled[0]), conf, 4), conf), 4), conf))
         archive = cut(archive_of(out, 4))
-        for plan in (round_step(inboxes(out, archive, 4), conf), compress(archive, out, 4)):
+        for plan in (round_step(inboxes(out, [archive], 4), conf), compress([archive], out, 4)):
             text = plan._jdf.queryExecution().executedPlan().toString()
             assert text.count("Exchange REPARTITION") + text.count("Exchange hashpartitioning") <= 2, text
             for line, below in zip(text.splitlines(), text.splitlines()[1:]):
@@ -198,12 +198,15 @@ def test_plain_forests_crowd_one_owner():
 
 
 def test_later_rounds_cost_local_roots_only(spark):
+    """A path, dealt out at random, falls into many small trees at first; what rounds write follows what is left of them."""
     path = [(i, i + 1) for i in range(6000)]
-    edges = frame(spark, path).repartition(8)
-    run = connected_components(edges, conf=CCConf(rho=8))
-    assert run.rounds > 0 and run.components.where("component <> 0").isEmpty()
-    held = {r["round"]: r.rows for r in run.metrics.groupBy("round").agg(F.sum("inner_rows").alias("rows")).collect()}
-    assert held[0] == 6001 and held[run.rounds] <= 2 * run.rho
+    edges, got = frame(spark, path).repartition(8), {}
+    for layer_rows in (10, 10**9):
+        run = connected_components(edges, conf=CCConf(rho=8, layer_rows=layer_rows))
+        assert run.rounds > 2 and run.components.where("component <> 0").isEmpty() and run.components.count() == 6001
+        got[layer_rows] = {r["round"]: r.rows for r in run.metrics.groupBy("round").agg(F.sum("inner_rows").alias("rows")).collect()}
+    assert got[10][0] == 6001 and got[10][run.rounds] <= 2 * run.rho + 10 * run.rho
+    assert sum(got[10].values()) < 0.7 * sum(got[10**9].values())
 
 
 def test_a_lost_run_goes_on(spark, tmp_path):
@@ -211,7 +214,7 @@ def test_a_lost_run_goes_on(spark, tmp_path):
     from ccengine.plans.rounds import RoundStore
 
     path = [(i * 7919 % 6007, (i + 1) * 7919 % 6007) for i in range(6000)]
-    edges, conf = frame(spark, path).repartition(8), CCConf(rho=8)
+    edges, conf = frame(spark, path).repartition(8), CCConf(rho=8, layer_rows=50)
     whole = connected_components(edges, conf=conf)
     assert whole.rounds >= 2
     store = RoundStore(spark, str(tmp_path / "rounds"))
