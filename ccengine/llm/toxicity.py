@@ -50,14 +50,20 @@ def gram_mask(text: str | None, bits: int = BITS, sizes: tuple[int, ...] = SIZES
 
 @dataclass
 class ToxicModel:
-    """weight: ratio times fitted weight of each bucket; bias."""
+    """bits: of the buckets; buckets: those with a weight; weight: ratio times fitted weight of each; bias."""
 
+    bits: int
+    buckets: np.ndarray
     weight: np.ndarray
     bias: float
 
+    @classmethod
+    def of(cls, weight: np.ndarray, bias: float) -> ToxicModel:
+        used = np.flatnonzero(weight)
+        return cls(weight.size.bit_length() - 1, used, weight[used], bias)
+
     def score(self, text: str | None) -> float:
-        bits = self.weight.size.bit_length() - 1
-        z = self.bias + float(self.weight[gram_mask(text, bits)].sum())
+        z = self.bias + float(self.weight[gram_mask(text, self.bits)[self.buckets]].sum())
         return float(1 / (1 + np.exp(-np.clip(z, -40, 40))))
 
 
@@ -163,7 +169,7 @@ def fit_toxicity(labelled: DataFrame, fit_rows: int = FIT_ROWS, fit_grams: int =
     chosen = surest(counts, totals, features, least_rows, least_errors)
     ratio = np.where(chosen, log_count_ratios(counts), 0.0)
     if not totals.all():
-        return ToxicModel(np.zeros(1 << bits), float(np.log((totals[1] + 1) / (totals[0] + 1))))
+        return ToxicModel.of(np.zeros(1 << bits), float(np.log((totals[1] + 1) / (totals[0] + 1))))
 
     def present(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -183,7 +189,7 @@ def fit_toxicity(labelled: DataFrame, fit_rows: int = FIT_ROWS, fit_grams: int =
             break
     y = sample.column("toxic").to_numpy()[: len(held)].astype(float)
     weight, bias = fit_logistic(Rows(np.concatenate(held), np.array([h.size for h in held])), ratio, y)
-    return ToxicModel(weight * ratio, float(bias))
+    return ToxicModel.of(weight * ratio, float(bias))
 
 
 def join_labels(docs: DataFrame, labels: DataFrame) -> DataFrame:
