@@ -126,3 +126,45 @@ def test_exclusion_and_discarding_lose_nothing(change):
 def test_local_roots_must_resend_when_others_pointers_are_discarded():
     wrong = sum(simulate(*random_edges(seed), resend="none") != closure(random_edges(seed)[0]) for seed in range(120))
     assert wrong > 0
+
+
+def peak_of_a_star(rounds=2, n=200_000, **options):
+    """Bytes for each edge that an owner takes at most, beyond the edges themselves: a star whose root is its own, first as messages, then as what it holds."""
+    import tracemalloc
+
+    opt = Options("vector", **({"balance": False, "exclude": True, "discard": True, "resend": "inner"} | options))
+    u = np.random.default_rng(5).permutation(np.arange(1, n + 1) * 4)
+    edges = {"u": u, "v": np.zeros(n, np.int64), "xu": (u // 4 % 8).astype(np.int32), "xv": np.zeros(n, np.int32)}
+    held = {name: edges[end][:0] for name, end in zip(("v", "p", "xv", "xp"), edges)}
+    most = 0
+    for _ in range(rounds):
+        tracemalloc.start()
+        held, sent, counters = owner_step(0, held, edges, opt)
+        most = max(most, tracemalloc.get_traced_memory()[1] / n)
+        tracemalloc.stop()
+        assert counters["received"] == n and held["p"].max() == 0 and counters["inner_rows"] == n // 8 + 1
+        assert sent["dest"].size == (0 if counters["changed"] == 0 and opt.exclude else n * 7 // 8)
+    return most
+
+
+def test_an_owner_that_holds_all_pointers_takes_little_memory():
+    assert peak_of_a_star(discard=False) < 110
+
+
+def test_owners_answer_in_batches():
+    import pyarrow as pa
+
+    from ccengine.operators.components import COUNTER, MESSAGE, OUT_ROWS, STATE, _by_owner
+
+    n = 2 * OUT_ROWS + 5
+    u, big = np.arange(n, dtype=np.int64) * 2 + (1 << 60), 1 << 60
+    color = np.zeros(n, np.int32)
+    kind = np.where(u % 4 == 0, STATE, MESSAGE).astype(np.int8)
+    table = pa.table({"pid": color, "kind": kind, "u": u, "v": np.full(n, big), "xu": color, "xv": color, "raw": np.ones(n, bool)})
+    counter = pa.table({"pid": [0], "kind": [COUNTER], "u": [None], "v": [None], "xu": [0], "xv": [0], "raw": [True]}).cast(table.schema)
+    out = list(_by_owner(iter(pa.concat_tables([counter, table]).to_batches(10_000)), {"kernel": "vector", "balance": False, "exclude": True, "discard": True, "resend": "inner", "change": "known"}, "own"))
+    assert max(b.num_rows for b in out) <= OUT_ROWS
+    told = pa.Table.from_batches(out)
+    of = lambda k: told.filter(pa.array(told["kind"].to_numpy() == k))
+    assert set(of(STATE)["u"].to_pylist()) == set(u.tolist()) - {big} and set(of(STATE)["v"].to_pylist()) == {big}
+    assert dict(of(COUNTER)["stats"][0].as_py())["received"] == int((kind == MESSAGE).sum())
