@@ -168,3 +168,7 @@ def test_owners_answer_in_batches():
     of = lambda k: told.filter(pa.array(told["kind"].to_numpy() == k))
     assert set(of(STATE)["u"].to_pylist()) == set(u.tolist()) - {big} and set(of(STATE)["v"].to_pylist()) == {big}
     assert dict(of(COUNTER)["stats"][0].as_py())["received"] == int((kind == MESSAGE).sum())
+
+
+def test_an_owner_that_sends_all_pointers_takes_little_memory():
+    assert peak_of_a_star(exclude=False) < 85
